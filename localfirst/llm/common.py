@@ -55,7 +55,7 @@ def ship_package(spark: SparkSession) -> None:
         for p in root.rglob("*.py"):
             z.write(p, f"{root.name}/{p.relative_to(root)}")
     spark.sparkContext.addPyFile(target)
-    shutil.rmtree(folder, ignore_errors=True)
+    atexit.register(shutil.rmtree, folder, ignore_errors=True)
     _SHIPPED.add(app)
 
 

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from localfirst.llm import exact_dedup, line_dedup, mixing
+from localfirst.llm import exact_dedup, line_dedup, media, mixing, packing, secret_scan, token_counts
 from localfirst.llm.common import read
 
 
@@ -16,11 +16,29 @@ def op2_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(read(spark, sf_dir, "documents"))
 
 
+def op3_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return media.text_media(read(spark, sf_dir, "documents"))
+
+
+def op5_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secret_scan.scan(read(spark, sf_dir, "documents"))
+
+
+def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_counts.edited_counts(read(spark, sf_dir, "documents"))
+
+
+def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(read(spark, sf_dir, "documents"))
+
+
 def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.line_report(read(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_exact_dedup, op2_source_mixing, op9_line_dedup)}
+QUERIES = {f.__name__: f for f in (
+    op1_exact_dedup, op2_source_mixing, op3_media_columns, op5_secret_scan, op7_token_counts, op8_packing, op9_line_dedup,
+)}
 
 ORACLES = {
     "op1_exact_dedup": """
