@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from localfirst.llm import exact_dedup, line_dedup, media, mixing, packing, secret_scan, token_counts
+from localfirst.llm import exact_dedup, line_dedup, media, mixing, packing, secret_scan, token_counts, toxicity
 from localfirst.llm.common import read
 
 
@@ -36,8 +36,13 @@ def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.line_report(read(spark, sf_dir, "documents"))
 
 
+def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.decide(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"))
+
+
 QUERIES = {f.__name__: f for f in (
     op1_exact_dedup, op2_source_mixing, op3_media_columns, op5_secret_scan, op7_token_counts, op8_packing, op9_line_dedup,
+    op10_toxicity,
 )}
 
 ORACLES = {
