@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from localfirst.llm import exact_dedup, html_text, line_dedup, media, mixing, packing, secret_scan, token_counts, toxicity
+from localfirst.llm import exact_dedup, html_text, line_dedup, media, mixing, near_dedup, packing, secret_scan, token_counts, toxicity
 from localfirst.llm.common import read
 
 
@@ -28,6 +28,10 @@ def op5_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.scan(read(spark, sf_dir, "documents"))
 
 
+def op6_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dedup.groups(read(spark, sf_dir, "documents"), shingle=2)
+
+
 def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.edited_counts(read(spark, sf_dir, "documents"))
 
@@ -45,7 +49,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (
-    op1_exact_dedup, op2_source_mixing, op3_media_columns, op4_html_text, op5_secret_scan, op7_token_counts, op8_packing, op9_line_dedup,
+    op1_exact_dedup, op2_source_mixing, op3_media_columns, op4_html_text, op5_secret_scan, op6_near_dedup, op7_token_counts, op8_packing, op9_line_dedup,
     op10_toxicity,
 )}
 
