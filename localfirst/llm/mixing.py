@@ -102,7 +102,6 @@ def mix(docs: DataFrame, seed: int = 17, **how) -> DataFrame:
     return take(base, **how).select("doc_id", F.col("__size").alias("size"), "source_size", "target", "taken")
 
 
-@F.udf("string")
 def first_words(text, n):
     """The text up to the end of its n-th word."""
     for i, m in enumerate(re.finditer(WORD_PATTERN, text or ""), 1):
@@ -121,7 +120,7 @@ def mixed_documents(docs: DataFrame, seed: int = 17, **how) -> DataFrame:
     share = F.floor(F.col("__taken") / F.col("__rows")).cast("long")
     whole, part = F.floor(share / F.col("__n")).cast("int"), share % F.col("__n")
     copies = both.withColumn("__copy", F.explode(F.sequence(F.lit(1), whole + F.when(part > 0, 1).otherwise(0)))).withColumn("__cut", (F.col("__copy") > whole))
-    text = F.when(F.col("__cut"), first_words(F.col("text"), part)).otherwise(F.col("text"))
+    text = F.when(F.col("__cut"), F.udf(first_words, "string")(F.col("text"), part)).otherwise(F.col("text"))
     out = copies.withColumn("text", text)
     if "n_chars" in docs.columns:
         out = out.withColumn("n_chars", F.when(F.col("__cut"), F.length("text").cast("long")).otherwise(F.col("n_chars")))
