@@ -69,7 +69,7 @@ def shingle_set(text: str | None, size: int) -> np.ndarray:
     out = h[: n - size + 1].copy()
     for j in range(1, size):
         out = (out ^ (out >> np.uint64(31))) * _C1 + h[j : n - size + 1 + j]
-    return np.unique(mix64(out + _C2 * np.uint64(size)))
+    return np.unique(mix64(out + np.uint64(int(_C2) * size % (1 << 64))))
 
 
 def min_hashes(s: np.ndarray) -> np.ndarray:
@@ -229,7 +229,8 @@ _LINKS = "a BIGINT, b BIGINT"
 def confirmed_links(docs: DataFrame, reps: DataFrame, rows: DataFrame, shingle: int, percent: int, chunk_bytes: int = 8_000_000) -> DataFrame:
     """a, b: links of representatives that share a hub, enough of them to connect all that are connected."""
     involved = rows.select(F.col("rep").alias("doc_id")).distinct()
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(involved, "doc_id", "left_semi")
+    # one plan at every size: a list of ids that grows with the corpus is never broadcast
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(involved.hint("merge"), "doc_id", "left_semi")
 
     def to_sets(batches):
         for b in batches:
