@@ -19,3 +19,45 @@ def add(name: str, fn, sql: str | None = None) -> None:
 
 for _name in tpch.QUERIES:
     add(_name, partial(tpch.run, _name), tpch_sql.SQL[_name])
+
+
+# ---- baselines and ladders: the answers of their query
+
+from localfirst.workloads import ablation, baselines, preagg  # noqa: E402
+
+ANALYSED = ("q03", "q05", "q08", "q09", "q17", "q18")
+for _base in ("flat_shuffle", "pk_layout", "local_only", "row_backend", "catalyst_default"):
+    for _name in ANALYSED:
+        add(f"{_base}_{_name}", partial(baselines.run, _base, _name), tpch_sql.SQL[_name])
+for _q, _steps in ablation.LADDERS.items():
+    for _name in _steps:
+        add(f"ladder_{_q}_{_name}", partial(ablation.step, _q, _name), tpch_sql.SQL[_q])
+    add(f"measures_{_q}", partial(ablation.measures, _q))
+add("q18_sorted_aggregation", ablation.q18_sorted, tpch_sql.SQL["q18"])
+for _name, _sql in preagg.SQL.items():
+    for _how in ("auto", "eager", "late"):
+        add(f"preagg_{_name}_{_how}", partial(getattr(preagg, _name), decide=_how), _sql)
+
+
+# ---- queries given as data to the planner
+
+
+def _planned(name, spark, sf_dir):
+    from localfirst.plans.planner import Planner, example_queries
+    from pyspark.sql import functions as F
+
+    out = Planner(spark, sf_dir).run(example_queries()[name])
+    return out.withColumn("rev", F.col("rev").cast("double")) if "rev" in out.columns else out
+
+
+_PLANNED_SQL = {
+    "q03": tpch_sql.SQL["q03"].replace("AS revenue", "AS rev"),
+    "q05": f"""SELECT s_nationkey, CAST(sum({tpch_sql.REV}) AS DOUBLE) AS rev FROM customer, orders, lineitem, supplier, nation, region
+        WHERE c_custkey = o_custkey AND l_orderkey = o_orderkey AND l_suppkey = s_suppkey AND c_nationkey = s_nationkey
+        AND s_nationkey = n_nationkey AND n_regionkey = r_regionkey AND r_name = 'ASIA'
+        AND o_orderdate >= TIMESTAMP '1997-01-01' AND o_orderdate < TIMESTAMP '1998-01-01' GROUP BY 1""",
+    "q10": tpch_sql.SQL["q10"].replace("AS revenue", "AS rev"),
+    "supplier_parts": f"WITH {tpch_sql.OFFERS} SELECT p_brand, s_nationkey, CAST(sum(ps_availqty) AS BIGINT) AS available FROM part JOIN offers ON p_partkey = ps_partkey JOIN supplier ON ps_suppkey = s_suppkey GROUP BY 1, 2",
+}
+for _name, _sql in _PLANNED_SQL.items():
+    add(f"planned_{_name}", partial(_planned, _name), _sql)
