@@ -61,3 +61,11 @@ _PLANNED_SQL = {
 }
 for _name, _sql in _PLANNED_SQL.items():
     add(f"planned_{_name}", partial(_planned, _name), _sql)
+
+
+# ---- surrounding operators
+
+from localfirst.workloads import surround  # noqa: E402
+
+for _name, _fn in surround.QUERIES.items():
+    add(_name, _fn, surround.SQL.get(_name))
