@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from localfirst.catalog import LayoutCatalog, LayoutEntry, Stopwatch
 from localfirst.schemas import Edge
-from localfirst.session import fresh_path
+from localfirst.session import fresh_path, refresh_everywhere
 
 GIB = 1 << 30
 
@@ -83,6 +83,7 @@ def append_batch(entry: LayoutEntry, batch: DataFrame, parent: DataFrame | None
     names = spark.table(entry.relation).columns
     rows = rows.withColumn(entry.key, F.col(entry.key).cast("bigint")).repartition(entry.buckets, entry.key).select(*names)
     rows.write.mode("append").format("parquet").bucketBy(entry.buckets, entry.key).sortBy(*entry.cluster_by).saveAsTable(entry.relation)
+    refresh_everywhere(spark, entry.relation)
 
 
 def month_partition(df: DataFrame, date: str, table: str) -> LayoutEntry:

@@ -85,3 +85,10 @@ def policy_session(spark: SparkSession, policy: Policy, buckets: int) -> SparkSe
         own.conf.set(k, v)
     _SESSIONS[key] = own
     return own
+
+
+def refresh_everywhere(spark: SparkSession, relation: str) -> None:
+    """Sessions cache the files of a table: after an append all of them list it anew."""
+    app = spark.sparkContext.applicationId
+    for s in [spark, *[s for k, s in _SESSIONS.items() if k[0] == app]]:
+        s.catalog.refreshTable(relation)

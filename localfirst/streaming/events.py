@@ -70,6 +70,7 @@ def append_layout(df: DataFrame, entry: LayoutEntry, parent: DataFrame | None, p
     """Each micro-batch is placed by the entry's function, its ancestor key looked up in ``parent``, and appended."""
     def one(batch: DataFrame, _: int) -> None:
         layout.append_batch(entry, batch, parent, parent_pk, ancestor_key)
+        df.sparkSession.catalog.refreshTable(entry.relation)  # the batch runs in a session of its own
 
     return df.writeStream.foreachBatch(one).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
