@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from localfirst.llm.common import WHITE, materialize, text_of
+from localfirst.llm.common import WHITE, free_prefix, materialize, text_of
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 HOT_KEYS = 1000
@@ -67,20 +67,23 @@ def drop_bitmaps(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> Dat
     return words.groupBy("doc_id", "text_key").agg(F.map_from_entries(F.collect_list(F.struct("w", "mask"))).alias("words"))
 
 
-def _with_bitmaps(docs: DataFrame, min_chars: int, min_docs: int) -> DataFrame:
-    maps = drop_bitmaps(docs, min_chars, min_docs).select(F.col("doc_id").alias("__d"), F.col("text_key").alias("__k"), F.col("words").alias("__words"))
-    left = docs.withColumn("__text_key", F.xxhash64(text_of()))
-    return left.join(maps, left["doc_id"].cast("long").eqNullSafe(maps["__d"]) & (left["__text_key"] == maps["__k"]), "left")
+def _with_bitmaps(docs: DataFrame, min_chars: int, min_docs: int) -> tuple[DataFrame, str]:
+    """``docs`` with their bitmaps, and the name of that column."""
+    p = free_prefix(docs)
+    maps = drop_bitmaps(docs, min_chars, min_docs).select(F.col("doc_id").alias(f"{p}d"), F.col("text_key").alias(f"{p}k"), F.col("words").alias(f"{p}words"))
+    left = docs.withColumn(f"{p}text_key", F.xxhash64(text_of()))
+    return left.join(maps, left["doc_id"].cast("long").eqNullSafe(maps[f"{p}d"]) & (left[f"{p}text_key"] == maps[f"{p}k"]), "left"), f"{p}words"
 
 
-_KEPT = r"array_join(filter(split(text, '\n', -1), (x, i) -> coalesce(shiftright(__words[i div 64], i % 64) & 1L, 0L) = 0L), '\n')"
+def _kept(words: str) -> Column:
+    return F.expr(rf"array_join(filter(split(text, '\n', -1), (x, i) -> coalesce(shiftright({words}[i div 64], i % 64) & 1L, 0L) = 0L), '\n')")
 
 
 def line_report(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
     """Per document: doc_id, n_lines, n_dropped, kept_sha256."""
-    both = _with_bitmaps(docs.select("doc_id", text_of().alias("text")), min_chars, min_docs)
-    kept = F.when(F.col("__words").isNull(), F.col("text")).otherwise(F.expr(_KEPT))
-    dropped = F.expr("aggregate(map_values(__words), 0L, (a, m) -> a + bit_count(m))")
+    both, words = _with_bitmaps(docs.select("doc_id", text_of().alias("text")), min_chars, min_docs)
+    kept = F.when(F.col(words).isNull(), F.col("text")).otherwise(_kept(words))
+    dropped = F.expr(f"aggregate(map_values({words}), 0L, (a, m) -> a + bit_count(m))")
     return both.select(
         "doc_id",
         (F.length("text") - F.length(F.translate("text", "\n", "")) + 1).cast("long").alias("n_lines"),
@@ -91,9 +94,9 @@ def line_report(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> Data
 
 def drop_repeated_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5) -> DataFrame:
     """``docs`` without the dropped lines; ``n_chars``, where there is one, follows the text. Rows never go."""
-    both = _with_bitmaps(docs, min_chars, min_docs)
-    text = F.when(F.col("__words").isNull(), F.col("text")).otherwise(F.expr(_KEPT))
+    both, words = _with_bitmaps(docs, min_chars, min_docs)
+    text = F.when(F.col(words).isNull(), F.col("text")).otherwise(_kept(words))
     out = both.withColumn("text", text)
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(F.col("__words").isNull(), F.col("n_chars")).otherwise(F.length("text").cast("long")))
+        out = out.withColumn("n_chars", F.when(F.col(words).isNull(), F.col("n_chars")).otherwise(F.length("text").cast("long")))
     return out.select(*docs.columns)

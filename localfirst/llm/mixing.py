@@ -20,7 +20,7 @@ import re
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from localfirst.llm.common import WORD_PATTERN, materialize, text_of, word_count
+from localfirst.llm.common import WORD_PATTERN, free_prefix, materialize, text_of, word_count
 
 CYCLE = (5.0, 2.0, 1.0)
 MAX_EPOCHS = 3
@@ -113,15 +113,18 @@ def first_words(text, n):
 def mixed_documents(docs: DataFrame, seed: int = 17, **how) -> DataFrame:
     """The mix itself: each document as often as it is taken, the last one of a source cut after its taken words."""
     base = materialize(keyed(docs.select("doc_id", F.col("source").cast("string").alias("source"), "text"), seed).select("doc_id", "source", "__size", "__key", "__tie"), "mix-keys")
-    takes = take(base, **how).where("taken > 0").groupBy(F.col("doc_id").alias("__d"), F.col("__tie").alias("__t"), F.col("source").alias("__s"), F.col("__size").alias("__n")).agg(F.sum("taken").alias("__taken"), F.count("*").alias("__rows"))
-    left = docs.withColumn("__tie", F.xxhash64(text_of()))
-    both = left.join(takes, left["doc_id"].cast("long").eqNullSafe(takes["__d"].cast("long")) & (left["__tie"] == takes["__t"]) & left["source"].cast("string").eqNullSafe(takes["__s"]))
-    # repeated rows share their takes evenly, so their sum is as decided
-    share = F.floor(F.col("__taken") / F.col("__rows")).cast("long")
-    whole, part = F.floor(share / F.col("__n")).cast("int"), share % F.col("__n")
-    copies = both.withColumn("__copy", F.explode(F.sequence(F.lit(1), whole + F.when(part > 0, 1).otherwise(0)))).withColumn("__cut", (F.col("__copy") > whole))
-    text = F.when(F.col("__cut"), F.udf(first_words, "string")(F.col("text"), part)).otherwise(F.col("text"))
+    p = free_prefix(docs)
+    names = {k: f"{p}{k}" for k in ("d", "t", "s", "n", "taken", "rows", "tie", "copy", "cut")}
+    takes = take(base, **how).where("taken > 0").groupBy(F.col("doc_id").alias(names["d"]), F.col("__tie").alias(names["t"]), F.col("source").alias(names["s"]), F.col("__size").alias(names["n"])).agg(F.sum("taken").alias(names["taken"]), F.count("*").alias(names["rows"]))
+    c = {k: F.col(v) for k, v in names.items()}
+    left = docs.withColumn(names["tie"], F.xxhash64(text_of()))
+    both = left.join(takes, F.col("doc_id").cast("long").eqNullSafe(c["d"].cast("long")) & (c["tie"] == c["t"]) & F.col("source").cast("string").eqNullSafe(c["s"]))
+    # repeated rows share their takes evenly
+    share = F.floor(c["taken"] / c["rows"]).cast("long")
+    whole, part = F.floor(share / c["n"]).cast("int"), share % c["n"]
+    copies = both.withColumn(names["copy"], F.explode(F.sequence(F.lit(1), whole + F.when(part > 0, 1).otherwise(0)))).withColumn(names["cut"], c["copy"] > whole)
+    text = F.when(c["cut"], F.udf(first_words, "string")(F.col("text"), part)).otherwise(F.col("text"))
     out = copies.withColumn("text", text)
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(F.col("__cut"), F.length("text").cast("long")).otherwise(F.col("n_chars")))
+        out = out.withColumn("n_chars", F.when(c["cut"], F.length("text").cast("long")).otherwise(F.col("n_chars")))
     return out.select(*docs.columns)

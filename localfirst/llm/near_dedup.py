@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from localfirst.llm.common import materialize, ship_package
+from localfirst.llm.common import free_prefix, materialize, ship_package
 from localfirst.llm.components import components
 
 BANDS, ROWS = 40, 5
@@ -298,5 +298,5 @@ def groups(docs: DataFrame, shingle: int = 5, percent: int = 80) -> DataFrame:
 
 def drop_near_copies(docs: DataFrame, shingle: int = 5, percent: int = 80) -> DataFrame:
     """``docs`` with one document of each group: the one with the least doc_id."""
-    gone = groups(docs, shingle, percent).where(~F.col("kept")).select(F.col("doc_id").alias("__gone")).distinct()
-    return docs.join(gone, docs["doc_id"].cast("long") == F.col("__gone"), "left_anti")
+    gone = groups(docs, shingle, percent).where(~F.col("kept")).select(F.col("doc_id").alias(name := free_prefix(docs) + "gone")).distinct()
+    return docs.join(gone, docs["doc_id"].cast("long") == F.col(name), "left_anti")
