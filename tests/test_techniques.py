@@ -1,7 +1,7 @@
 """Joins, semijoins, aggregation and top-N: equal answers, costs that move as they should."""
 
 import pytest
-from conftest import MIDDLE
+from folders import MIDDLE
 from pyspark.sql import functions as F
 
 from localfirst.operators import aggs, joins, relational, side, topn
