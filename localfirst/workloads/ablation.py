@@ -55,3 +55,17 @@ def measures(query: str, spark: SparkSession, sf_dir: str) -> DataFrame:
         jobs, data, joins = metrics.exchange_count(node), metrics.exchange_bytes(node), metrics.join_locality(node)
         rows.append((name, watch.seconds, jobs["hash"], jobs["broadcast"], data["bytes"], data["records"], data["last_records"], metrics.local_rows(node), metrics.columns_read(node), joins["local"], joins["moved"], metrics.spill_and_sort(node)["spill"]))
     return spark.createDataFrame(rows, _REPORT)
+
+
+def load_report(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Seconds, files and bytes of each table in each layout, built anew."""
+    from localfirst.functions.udf import chunk_report
+    from localfirst.operators.layout import Warehouse
+
+    house, rows = Warehouse(spark, sf_dir), []
+    for name in ("ref", "pk"):
+        for entry in house.build(name):
+            if entry.buckets:
+                files = chunk_report(spark, entry).agg({"files": "sum", "bytes": "sum", "rows": "sum"}).first()
+                rows.append((name, entry.table, entry.seconds, entry.buckets, files["sum(files)"], files["sum(bytes)"], files["sum(rows)"]))
+    return spark.createDataFrame(rows, "layout STRING, table STRING, seconds DOUBLE, buckets INT, files BIGINT, bytes BIGINT, rows BIGINT")

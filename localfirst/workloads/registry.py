@@ -23,7 +23,19 @@ for _name in tpch.QUERIES:
 
 # ---- baselines and ladders: the answers of their query
 
-from localfirst.workloads import ablation, baselines, preagg  # noqa: E402
+from localfirst.workloads import ablation, baselines, preagg, published  # noqa: E402
+
+
+def _published(spark, sf_dir):
+    """Mean per-query ratios on the published seconds."""
+    from localfirst.plans.metrics import mean_ratio
+
+    base = published.SECONDS["split_column"]
+    rows = [(k, round(mean_ratio(v, base), 2)) for k, v in published.SECONDS.items()]
+    return spark.createDataFrame(rows, "system STRING, ratio DOUBLE")
+
+
+add("measures_published_ratios", _published)
 
 ANALYSED = ("q03", "q05", "q08", "q09", "q17", "q18")
 for _base in ("flat_shuffle", "pk_layout", "local_only", "row_backend", "catalyst_default"):
@@ -33,6 +45,8 @@ for _q, _steps in ablation.LADDERS.items():
     for _name in _steps:
         add(f"ladder_{_q}_{_name}", partial(ablation.step, _q, _name), tpch_sql.SQL[_q])
     add(f"measures_{_q}", partial(ablation.measures, _q))
+add("measures_q05_row_backend", partial(ablation.measures, "q05_row"))
+add("load_report", ablation.load_report)
 add("q18_sorted_aggregation", ablation.q18_sorted, tpch_sql.SQL["q18"])
 for _name, _sql in preagg.SQL.items():
     for _how in ("auto", "eager", "late"):
