@@ -43,6 +43,8 @@ def _node(plan) -> Node:
     while it.hasNext():
         pair = it.next()
         kept[pair._1()] = pair._2().value()
+    if name.startswith(("Scan", "FileScan", "BatchScan")):
+        kept["columnsRead"] = plan.output().size()
     return Node(re.sub(r" \(\d+\)$", "", name), plan.simpleString(2000), kept, [_node(c) for c in _seq(plan.children())])
 
 
@@ -90,12 +92,8 @@ def local_rows(node: Node) -> int:
 
 
 def columns_read(node: Node) -> int:
-    """Columns in the read schemas of all scans."""
-    total = 0
-    for x in node.walk():
-        if m := re.search(r"ReadSchema: struct<(.*?)>(?:,|$| )", x.text):
-            total += len([c for c in m[1].split(",") if ":" in c])
-    return total
+    """Columns that all scans produce."""
+    return sum(x.metrics.get("columnsRead", 0) for x in node.walk())
 
 
 def join_locality(node: Node) -> dict[str, int]:

@@ -12,6 +12,7 @@ from pyspark.sql import SparkSession
 
 _FOLDERS: dict[str, str] = {}
 _SESSIONS: dict[tuple, SparkSession] = {}
+_PATHS: dict[str, list[str]] = {}
 
 
 def shared_folder(spark: SparkSession) -> str:
@@ -27,7 +28,18 @@ def shared_folder(spark: SparkSession) -> str:
 
 
 def fresh_path(spark: SparkSession, tag: str) -> str:
-    return f"{shared_folder(spark)}/localfirst/{tag}-{uuid.uuid4().hex}"
+    path = f"{shared_folder(spark)}/localfirst/{tag}-{uuid.uuid4().hex}"
+    _PATHS.setdefault(spark.sparkContext.applicationId, []).append(path)
+    return path
+
+
+def clear_workspace(spark: SparkSession) -> int:
+    """Delete the working files of this application, once no result that reads them is needed. Returns their number."""
+    paths = _PATHS.pop(spark.sparkContext.applicationId, [])
+    for p in paths:
+        at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(p)
+        at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+    return len(paths)
 
 
 @dataclass(frozen=True)

@@ -221,3 +221,18 @@ def test_asof_tolerance(spark):
     r = spark.createDataFrame([(1, 3, "a"), (1, 90, "b")], "rk int, s int, v string").selectExpr("rk", "timestamp_seconds(s) AS s", "v")
     got = {(x.k, x.t.second + 60 * x.t.minute): x.v for x in relational.asof_join(l, r, "t", "s", [("k", "rk")], ["v"], "5 SECONDS").collect()}
     assert got == {(1, 100): None, (1, 5): "a", (2, 7): None}
+
+
+#: hash exchanges, broadcasts and moved joins of each query in the referential layout under the full policy
+SHAPES = {
+    "q01": (1, 0, 0), "q02": (0, 1, 0), "q03": (0, 0, 0), "q04": (1, 0, 0), "q05": (2, 0, 1), "q06": (0, 0, 0), "q07": (2, 0, 1), "q08": (1, 2, 0),
+    "q09": (2, 1, 1), "q10": (0, 0, 0), "q12": (1, 0, 0), "q13": (1, 0, 0), "q14": (1, 0, 0), "q16": (2, 1, 0), "q17": (2, 1, 1), "q18": (0, 0, 0), "q19": (0, 1, 0), "q20": (2, 1, 1),
+}
+
+
+@pytest.mark.parametrize("name", sorted(SHAPES))
+def test_stage_shape(spark, name):
+    node = metrics.executed(tpch.run(name, spark, MIDDLE))
+    found = metrics.exchange_count(node)
+    assert (found["hash"], found["broadcast"], metrics.join_locality(node)["moved"]) == SHAPES[name]
+    assert metrics.columns_read(node) < 20
