@@ -3,11 +3,13 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import os
 import shutil
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Callable
 from pathlib import Path
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -18,6 +20,7 @@ WORD_PATTERN = r"[^\x20\x09-\x0D]+"
 
 _LOCAL: dict[str, str] = {}
 _SHIPPED: set[str] = set()
+_PATHS: dict[str, list[str]] = {}
 
 
 def shared_folder(spark: SparkSession) -> str:
@@ -33,7 +36,18 @@ def shared_folder(spark: SparkSession) -> str:
 
 
 def fresh_path(spark: SparkSession, tag: str) -> str:
-    return f"{shared_folder(spark)}/localfirst/{tag}-{uuid.uuid4().hex}"
+    path = f"{shared_folder(spark)}/localfirst/{tag}-{uuid.uuid4().hex}"
+    _PATHS.setdefault(spark.sparkContext.applicationId, []).append(path)
+    return path
+
+
+def clear_workspace(spark: SparkSession) -> int:
+    """Delete the working files of this application, once no result that reads them is needed. Returns their number."""
+    paths = _PATHS.pop(spark.sparkContext.applicationId, [])
+    for p in paths:
+        at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(p)
+        at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+    return len(paths)
 
 
 def materialize(df: DataFrame, tag: str) -> DataFrame:
@@ -77,3 +91,45 @@ def free_prefix(df: DataFrame) -> str:
     while any(c.lower().startswith(prefix) for c in df.columns):
         prefix += "_"
     return prefix
+
+
+_CACHES: dict[str, Callable[[], None]] = {}
+
+
+def worker_cache(owner: str, clear: Callable[[], None]) -> None:
+    """Register how to drop a module's cache in a Python worker."""
+    _CACHES[owner] = clear
+
+
+def own_worker(owner: str) -> None:
+    """Workers outlive stages: a task begins by dropping what other operators have cached."""
+    for name, clear in _CACHES.items():
+        if name != owner:
+            clear()
+
+
+def give_back() -> None:
+    """Return freed memory to the system, so that idle workers stay small."""
+    import ctypes
+
+    import pyarrow as pa
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except OSError:  # another libc: nothing to trim
+        pass
+
+
+def tidy(owner: str, run: Callable) -> Callable:
+    """A batch function that starts and ends as above."""
+
+    def wrapped(batches):
+        own_worker(owner)
+        try:
+            yield from run(batches)
+        finally:
+            give_back()
+
+    return wrapped

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from localfirst.llm.common import materialize, ship_package
+from localfirst.llm.common import materialize, ship_package, tidy
 
 _TAG = re.compile(
     r"<!--.*?(?:--!?>|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>?|</(?![A-Za-z])[^>]*>?"
@@ -262,7 +262,7 @@ def marked_pages(pages: DataFrame) -> DataFrame:
             kinds = [pa.int64(), pa.string(), pa.string(), pa.int64()]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], ["page_id", "url", "text", "n_chars"])
 
-    return _pages(pages).mapInArrow(run, _MAIN)
+    return _pages(pages).mapInArrow(tidy("html", run), _MAIN)
 
 
 def page_streams(pages: DataFrame) -> DataFrame:
@@ -285,7 +285,7 @@ def page_streams(pages: DataFrame) -> DataFrame:
             names = ["page_id", "url", "host", "row", "marked", "n_tokens", "blocks", "evidence"]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, [n, s, s, n, pa.bool_(), n, many, many], strict=True)], names)
 
-    return _pages(pages).mapInArrow(run, _STREAM)
+    return _pages(pages).mapInArrow(tidy("html", run), _STREAM)
 
 
 def unmarked_pages(streams: DataFrame, min_tokens: int = 8, min_pages: int = 2, shard_tokens: int = 300_000) -> DataFrame:

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from localfirst.llm.common import ship_package
+from localfirst.llm.common import ship_package, tidy
 
 FRAME = 64
 KEY_EVERY = 16
@@ -224,7 +224,7 @@ def text_media(docs: DataFrame) -> DataFrame:
             names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, [n, n, n, s, n, n, s, s], strict=True)], names)
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).mapInArrow(run, _SCHEMA)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).mapInArrow(tidy("media", run), _SCHEMA)
 
 
 _TRACK = "array<struct<codec:string,handler:string,seconds:double,samples:bigint,keyframes:array<struct<start:bigint,end:bigint>>>>"

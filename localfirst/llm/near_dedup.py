@@ -29,12 +29,12 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from localfirst.llm.common import free_prefix, materialize, ship_package
+from localfirst.llm.common import free_prefix, materialize, ship_package, tidy, worker_cache
 from localfirst.llm.components import components
 
 BANDS, ROWS = 40, 5
 BINS, BITS = 1024, 1024
-CACHE_WORDS = 200_000
+CACHE_WORDS = 100_000
 _C1, _C2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 _R = np.random.default_rng(20240229)
 _A = (_R.integers(0, 1 << 31, BANDS * ROWS, dtype=np.uint32) << np.uint32(1)) | np.uint32(1)
@@ -50,6 +50,7 @@ class _WordHash(dict):
 
 
 _WORDS = _WordHash()
+worker_cache("near_dedup", _WORDS.clear)
 
 
 def mix64(x: np.ndarray) -> np.ndarray:
@@ -136,7 +137,7 @@ def signatures(docs: DataFrame, shingle: int) -> DataFrame:
             columns = [ids, n, key, bands, sketch, samples]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], ["doc_id", "n_shingles", "set_key", "bands", "sketch", "samples"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).mapInArrow(run, _SIG)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).mapInArrow(tidy("near_dedup", run), _SIG)
 
 
 def hub_rows(reps: DataFrame) -> DataFrame:
@@ -238,7 +239,7 @@ def confirmed_links(docs: DataFrame, reps: DataFrame, rows: DataFrame, shingle:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sets, pa.binary())], ["rep", "items"])
 
     # rows that repeat a doc_id with another text are told apart by the set's size in the join below
-    sets = materialize(texts.mapInArrow(to_sets, "rep BIGINT, items BINARY"), "sets")
+    sets = materialize(texts.mapInArrow(tidy("near_dedup", to_sets), "rep BIGINT, items BINARY"), "sets")
     sets = sets.withColumn("n", (F.length("items") / 8).cast("long")).dropDuplicates(["rep", "n"])
     sized = rows.join(reps.select("rep", "n_shingles"), "rep")
     blocks = materialize(sized.groupBy("hub").agg(F.ceil(F.sum("n_shingles") * 8 / chunk_bytes).cast("int").alias("chunks")), "blocks")
@@ -274,7 +275,7 @@ def confirmed_links(docs: DataFrame, reps: DataFrame, rows: DataFrame, shingle:
             yield _link_batch(out)
         yield _link_batch(links(key, held))
 
-    return parts.mapInArrow(compare, _LINKS)
+    return parts.mapInArrow(tidy("near_dedup", compare), _LINKS)
 
 
 def _link_batch(links: list[tuple[int, int]]) -> pa.RecordBatch:

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from localfirst.llm.common import materialize, ship_package
+from localfirst.llm.common import materialize, ship_package, tidy
 from localfirst.llm.tokens import encoder, vocabulary_path
 
 SEQUENCE = 2048
@@ -85,7 +85,7 @@ def pieces(docs: DataFrame, path: str | None = None, sequence: int = SEQUENCE) -
             columns = list(zip(*out, strict=True)) or [[]] * 6
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "row"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).mapInArrow(cut, _PIECES)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).mapInArrow(tidy("tokens", cut), _PIECES)
 
 
 def pack(docs: DataFrame, path: str | None = None, sequence: int = SEQUENCE, docs_per_group: int = 8192) -> DataFrame:

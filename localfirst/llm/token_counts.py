@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from localfirst.llm.common import ship_package
+from localfirst.llm.common import ship_package, tidy
 from localfirst.llm.tokens import encoder, vocabulary_path
 
 SEGMENT_CHARS = 400
@@ -149,4 +149,4 @@ def edited_counts(docs: DataFrame, path: str | None = None, edits=mask_edits) ->
             columns = list(zip(*out, strict=True)) or [[]] * 6
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], ["doc_id", "n_tokens", "n_edits", "n_tokens_after", "n_reencoded", "n_chars_after"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).mapInArrow(run, _SCHEMA)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).mapInArrow(tidy("tokens", run), _SCHEMA)

@@ -11,8 +11,10 @@ import functools
 import re
 import struct
 
+from localfirst.llm.common import worker_cache
+
 DEFAULT_VOCABULARY = "word_bpe_49k.json"
-CACHE_ENTRIES = 250_000
+CACHE_ENTRIES = 200_000
 
 # fixed values: the split pattern of the vocabulary file for the characters of PLAIN
 LETTERS = "a-zß-öø-ÿ"
@@ -71,3 +73,6 @@ def encoder(path: str) -> Encoder:
 
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
     return Encoder(path)
+
+
+worker_cache("tokens", encoder.cache_clear)
