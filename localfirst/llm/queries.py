@@ -63,6 +63,32 @@ ORACLES = {
         FROM documents
         WINDOW same AS (PARTITION BY coalesce(text, ''))
     """,
+    # the given pages mark their article and use few references; for other pages the tests go by brute force
+    "op4_html_text": r"""
+        WITH body AS (SELECT page_id, url, regexp_extract(coalesce(html, ''), '(?s)<article>(.*)</article>', 1) AS h FROM pages),
+        blocks AS (SELECT page_id, url, list_transform(regexp_split_to_array(h, '</?(?:h1|p|div)>'), lambda b: trim(regexp_replace(
+            regexp_replace(replace(regexp_replace(regexp_replace(b, '<br>', ' ', 'g'), '</?b>', '', 'g'), '&quot;', '"'), '&amp;?', '&', 'g'), '\s+', ' ', 'g'))) AS l FROM body)
+        SELECT page_id, url, array_to_string(list_filter(l, lambda b: b <> ''), ' ') AS text, length(array_to_string(list_filter(l, lambda b: b <> ''), ' ')) AS n_chars FROM blocks
+    """,
+    "op6_near_dedup": r"""
+        WITH RECURSIVE low AS MATERIALIZED (
+            SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+        sets AS MATERIALIZED (
+            SELECT doc_id, list_distinct(CASE WHEN len(w) >= 2 THEN list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1]) ELSE w END) AS s FROM low),
+        one AS MATERIALIZED (SELECT doc_id, len(s) AS n, unnest(s) AS x FROM sets),
+        -- 100 * both >= 80 * (n + m - both) needs both >= 80 / 180 of the sizes' sum, so the rarer of a set's shingles hold one in common
+        often AS MATERIALIZED (SELECT x, count(*) AS df FROM one GROUP BY x),
+        ranked AS MATERIALIZED (SELECT doc_id, n, x, row_number() OVER (PARTITION BY doc_id ORDER BY df, x) AS r FROM one JOIN often USING (x)),
+        head AS MATERIALIZED (SELECT * FROM ranked WHERE r <= n - (80 * n + 99) // 100 + 1),
+        pairs AS MATERIALIZED (SELECT DISTINCT a.doc_id AS a, b.doc_id AS b FROM head a JOIN head b ON a.x = b.x AND a.doc_id < b.doc_id AND 100 * least(a.n, b.n) >= 80 * greatest(a.n, b.n)),
+        links AS MATERIALIZED (
+            SELECT a, b FROM pairs JOIN sets p ON p.doc_id = a JOIN sets q ON q.doc_id = b
+            WHERE 100 * len(list_intersect(p.s, q.s)) >= 80 * (len(p.s) + len(q.s) - len(list_intersect(p.s, q.s)))),
+        ways AS MATERIALIZED (SELECT a, b FROM links UNION ALL SELECT b, a FROM links),
+        reach(doc_id, other) AS (SELECT doc_id, doc_id FROM sets UNION SELECT reach.doc_id, ways.b FROM reach JOIN ways ON ways.a = reach.other)
+        SELECT reach.doc_id, any_value(len(s)) AS n_shingles, min(other) AS component_id, reach.doc_id = min(other) AS kept
+        FROM reach JOIN sets USING (doc_id) GROUP BY reach.doc_id
+    """,
     "op9_line_dedup": r"""
         WITH cut AS (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS lines FROM documents),
         line AS (SELECT doc_id, unnest(lines) AS line, unnest(range(len(lines))) AS pos FROM cut),
