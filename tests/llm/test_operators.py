@@ -614,3 +614,17 @@ def test_gradient_step_lowers_the_loss():
     m = toxicity.fit(texts, y, epochs=20)
     s = toxicity.Scorer(m).logits(texts)
     assert s[y == 1].min() > s[y == 0].max()
+
+
+def test_working_files_can_be_cleared(spark, small_docs):
+    from localfirst.llm import common
+
+    common._PATHS, before = {}, dict(common._PATHS)
+    out = exact_dedup.dedup(small_docs)
+    assert out.count() == small_docs.count()
+    paths = [p.removeprefix("file://") for p in common._PATHS[spark.sparkContext.applicationId]]
+    import os
+
+    assert paths and all(map(os.path.exists, paths))
+    assert common.clear_workspace(spark) == len(paths) and not any(map(os.path.exists, paths))
+    common._PATHS = before
