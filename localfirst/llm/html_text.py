@@ -8,7 +8,8 @@ streams of a host's pages (chrome of all pages included, as evidence) are concat
 of the page's body blocks are its text.
 
 A host is worked on in shards of about ``shard_tokens`` tokens (whole pages, dealt by hash), so the array fits a
-worker whatever a host's size; repeats are looked for within a shard.
+worker whatever a host's size. Shards of one host exchange the hashes of their ``min_tokens``-long substrings with page
+counts, so a repeat counts across shards as it does within one.
 
 Defined cases: null or empty html gives empty text; a null url is the host ""; broken markup is read as far as it
 goes (an unfinished tag at the end is dropped, an unfinished reference stays); repeated rows each have a row and don't
@@ -23,6 +24,7 @@ import re
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -205,35 +207,58 @@ def suffix_classes(tokens: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarr
     return np.argsort(rank, kind="stable"), rank
 
 
+class TokenStreams:
+    """The concatenated streams of a shard under a suffix array."""
+
+    def __init__(self, streams: list[list[str]], pages: list, depth: int):
+        self.depth, self.lengths = depth, np.array([len(s) for s in streams], np.int64)
+        self.empty = not self.lengths.sum()
+        if self.empty:
+            return
+        self.words, numbers = np.unique(np.array([w for s in streams for w in s], object).astype(str), return_inverse=True)
+        self.starts = np.cumsum(self.lengths + 1) - (self.lengths + 1)
+        self.ends = self.starts + self.lengths
+        stream = np.repeat(np.arange(len(streams)), self.lengths)
+        self.tokens = np.empty(int((self.lengths + 1).sum()), np.int64)
+        place = np.arange(len(numbers)) + stream
+        self.tokens[place] = numbers
+        self.tokens[self.ends] = len(self.words) + np.arange(len(streams))  # a stream ends in a token of its own: nothing crosses
+        codes = pd.factorize(pd.Series(pages, dtype=object))[0]
+        owner = np.empty(len(self.tokens), np.int64)
+        owner[place], owner[self.ends] = codes[stream], codes
+        order, self.classes = suffix_classes(self.tokens, depth)
+        self.whole = np.arange(len(self.tokens)) + depth <= np.repeat(self.ends, self.lengths + 1)
+        pairs = np.unique(np.stack([self.classes[order], owner[order]], 1), axis=0)  # class and page, once each
+        self.pages = np.bincount(pairs[:, 0], minlength=int(self.classes.max()) + 1)
+
+    def windows(self) -> dict[int, tuple[int, int]]:
+        """Per class of whole windows: its number -> (hash of its tokens, pages)."""
+        if self.empty:
+            return {}
+        at = np.flatnonzero(self.whole)
+        classes, first = np.unique(self.classes[at], return_index=True)
+        text = lambda i: "\x00".join(self.words[self.tokens[i : i + self.depth]])
+        return {int(c): (xxhash.xxh64_intdigest(text(i).encode()) - (1 << 63), int(self.pages[c])) for c, i in zip(classes, at[first].tolist(), strict=True)}
+
+    def covered(self, min_pages: int, also: set[int] = frozenset()) -> list[np.ndarray]:
+        """Per stream, which tokens lie in a window that ``min_pages`` pages hold here, or whose hash is in ``also``."""
+        if self.empty:
+            return [np.zeros(n, bool) for n in self.lengths]
+        often = self.pages >= min_pages
+        if also:
+            for c, (h, _) in self.windows().items():
+                often[c] |= h in also
+        at = np.flatnonzero(often[self.classes] & self.whole)
+        marks = np.zeros(len(self.tokens) + self.depth + 1, np.int64)
+        np.add.at(marks, at, 1)
+        np.add.at(marks, at + self.depth, -1)
+        mask = np.cumsum(marks)[: len(self.tokens)] > 0
+        return [mask[a:b] for a, b in zip(self.starts, self.ends, strict=True)]
+
+
 def covered(streams: list[list[str]], pages: list, depth: int, min_pages: int) -> list[np.ndarray]:
     """Per stream, which tokens lie in a substring of ``depth`` or more tokens that ``min_pages`` distinct pages hold."""
-    lengths = np.array([len(s) for s in streams], np.int64)
-    if not lengths.sum():
-        return [np.zeros(n, bool) for n in lengths]
-    words, numbers = np.unique(np.array([w for s in streams for w in s], object).astype(str), return_inverse=True)
-    starts = np.cumsum(lengths + 1) - (lengths + 1)
-    stream = np.repeat(np.arange(len(streams)), lengths)
-    total = np.empty(int((lengths + 1).sum()), np.int64)
-    place = np.arange(len(numbers)) + stream
-    total[place] = numbers
-    ends = starts + lengths
-    total[ends] = len(words) + np.arange(len(streams))  # a stream ends in a token of its own: nothing crosses
-    owner = np.empty(len(total), np.int64)
-    codes = pd.factorize(pd.Series(pages, dtype=object))[0]
-    owner[place], owner[ends] = codes[stream], codes
-    order, classes = suffix_classes(total, depth)
-    c, o = classes[order], owner[order]
-    pairs = np.unique(np.stack([c, o], 1), axis=0)  # class and page, once each
-    which, held = np.unique(pairs[:, 0], return_counts=True)
-    often = np.zeros(int(classes.max()) + 1, bool)
-    often[which[held >= min_pages]] = True
-    inside = often[classes] & (np.arange(len(total)) + depth <= np.repeat(ends, lengths + 1))
-    marks = np.zeros(len(total) + depth + 1, np.int64)
-    at = np.flatnonzero(inside)
-    np.add.at(marks, at, 1)
-    np.add.at(marks, at + depth, -1)
-    mask = np.cumsum(marks)[: len(total)] > 0
-    return [mask[a:b] for a, b in zip(starts, ends, strict=True)]
+    return TokenStreams(streams, pages, depth).covered(min_pages)
 
 
 _MAIN = "page_id BIGINT, url STRING, text STRING, n_chars BIGINT"
@@ -293,28 +318,45 @@ def unmarked_pages(streams: DataFrame, min_tokens: int = 8, min_pages: int = 2,
     depth = 1 << max(0, min_tokens - 1).bit_length()
     hosts = streams.groupBy("host").agg(F.ceil(F.sum("n_tokens") / shard_tokens).alias("shards"), F.sum(F.when(~F.col("marked"), 1).otherwise(0)).alias("todo"))
     hosts = materialize(hosts.where("todo > 0").select("host", F.greatest(F.col("shards"), F.lit(1)).alias("shards")), "hosts")
-    dealt = streams.join(hosts, "host").withColumn("shard", F.pmod(F.xxhash64("page_id", "url", "row"), F.col("shards")))
+    dealt = materialize(streams.join(hosts, "host").withColumn("shard", F.pmod(F.xxhash64("page_id", "url"), F.col("shards"))), "page-shards")
 
-    def run(rows: pd.DataFrame) -> pd.DataFrame:
+    def load(rows: pd.DataFrame) -> tuple[pd.DataFrame, list, list]:
         rows = rows.sort_values(["page_id", "url", "row"], kind="stable").reset_index(drop=True)
-        streams, owner, place = [], [], []
-        for i, r in enumerate(zip(rows["page_id"], rows["url"], rows["blocks"], rows["evidence"], strict=True)):
-            for kind, blocks in (("own", r[2]), ("rest", r[3])):
+        words, owner, place = [], [], []
+        for i, (page, url, own, rest) in enumerate(zip(rows["page_id"], rows["url"], rows["blocks"], rows["evidence"], strict=True)):
+            for mine, blocks in ((True, own), (False, rest)):
                 for t in blocks:
-                    streams.append(t.split(" "))
-                    owner.append((r[0], r[1]))
-                    place.append((i, kind))
-        masks = covered(streams, owner, depth, min_pages)
+                    words.append(t.split(" "))
+                    owner.append((page, url))
+                    place.append((i, mine))
+        return rows, [words, owner], place
+
+    def offer(rows: pd.DataFrame) -> pd.DataFrame:
+        found = TokenStreams(*load(rows)[1], depth).windows().values()
+        out = pd.DataFrame({"h": [h for h, _ in found], "pages": [n for _, n in found]}, dtype="int64")
+        out.insert(0, "shard", int(rows["shard"].iloc[0]))
+        out.insert(0, "host", rows["host"].iloc[0])
+        return out
+
+    def unique(rows: pd.DataFrame, known: pd.DataFrame) -> pd.DataFrame:
+        if not len(rows):
+            return pd.DataFrame({"page_id": pd.Series(dtype="Int64"), "url": pd.Series(dtype=object), "text": pd.Series(dtype=object), "n_chars": pd.Series(dtype="int64")})
+        rows, streams, place = load(rows)
         texts: dict[int, list[str]] = {}
-        for words, mask, (i, kind) in zip(streams, masks, place, strict=True):
-            if kind == "own" and not mask.all():
+        masks = TokenStreams(*streams, depth).covered(min_pages, set(known["h"].tolist()))
+        for words, mask, (i, mine) in zip(streams[0], masks, place, strict=True):
+            if mine and not mask.all():
                 texts.setdefault(i, []).append(" ".join(w for w, m in zip(words, mask, strict=True) if not m))
         out = rows.loc[~rows["marked"].astype(bool), ["page_id", "url"]].copy()
         out["text"] = [" ".join(texts.get(i, [])) for i in out.index]
         out["n_chars"] = out["text"].str.len().astype("int64")
         return out
 
-    return dealt.groupBy("host", "shard").applyInPandas(run, _MAIN)
+    # shards of one host tell each other what they hold; a host of one shard has nothing to ask
+    offered = materialize(dealt.where("shards > 1").groupBy("host", "shard").applyInPandas(offer, "host STRING, shard BIGINT, h BIGINT, pages BIGINT"), "windows")
+    often = offered.groupBy("host", "h").agg(F.sum("pages").alias("pages"), F.count("*").alias("shards")).where((F.col("pages") >= min_pages) & (F.col("shards") > 1)).select("host", "h")
+    known = offered.where(F.col("pages") < min_pages).select("host", "shard", "h").join(often, ["host", "h"], "left_semi")
+    return dealt.groupBy("host", "shard").cogroup(known.groupBy("host", "shard")).applyInPandas(unique, _MAIN)
 
 
 def main_text(pages: DataFrame, **how) -> DataFrame:

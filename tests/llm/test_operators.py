@@ -252,6 +252,8 @@ def test_unmarked_pages_lose_what_their_host_repeats(spark):
     want = [(i, f"text number {i} has words w{i}a w{i}b tail{i}") for i in (0, 0, 1, 2, 3, 4)] + [(20, ""), (None, ""), (21, "hi there"), (22, boiler)]
     assert got == sorted(((i, t, len(t)) for i, t in want), key=str)
     assert html_text.main_text(df.limit(0)).count() == 0
+    for tokens in (40, 100):  # a host in several shards loses the same
+        assert sorted(((r.page_id, r.text, r.n_chars) for r in html_text.main_text(df, shard_tokens=tokens).collect()), key=str) == got
 
 
 def test_given_pages(spark):
