@@ -83,3 +83,11 @@ from localfirst.workloads import surround  # noqa: E402
 
 for _name, _fn in surround.QUERIES.items():
     add(_name, _fn, surround.SQL.get(_name))
+
+
+# ---- techniques one by one
+
+from localfirst.workloads import techniques  # noqa: E402
+
+for _name, _fn in techniques.QUERIES.items():
+    add(_name, _fn, techniques.SQL[_name])
