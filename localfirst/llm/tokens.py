@@ -37,7 +37,6 @@ class Encoder:
 
         self.library, self.entries = Tokenizer.from_file(path), entries
         self.cache: dict[str, bytes] = {}
-        self.many = getattr(self.library, "encode_batch_fast", self.library.encode_batch)
 
     @staticmethod
     def _pack(ids) -> bytes:
@@ -46,6 +45,16 @@ class Encoder:
     def whole(self, text: str) -> bytes:
         return self._pack(self.library.encode(text, add_special_tokens=False).ids)
 
+    def _pieces(self, missing: list[str]) -> dict[str, bytes]:
+        """Ids of distinct pre-tokens, in one call: white space keeps them apart."""
+        made = self.library.encode(" ".join(missing), add_special_tokens=False)
+        words, raw, out, start = made.word_ids, self._pack(made.ids), {}, 0
+        for k in range(1, len(words) + 1):
+            if k == len(words) or words[k] != words[k - 1]:
+                out[missing[words[k - 1]]] = raw[4 * start : 4 * k]
+                start = k
+        return out if len(out) == len(missing) else {p: self.whole(p) for p in missing}
+
     def id_bytes(self, text: str) -> bytes:
         if not PLAIN.fullmatch(text) or "<|" in text and any(s in text for s in SPECIAL):
             return self.whole(text)
@@ -53,7 +62,7 @@ class Encoder:
         missing = list(set(pieces).difference(self.cache))
         extra = {}
         if missing:
-            found = dict(zip(missing, (self._pack(e.ids) for e in self.many(missing, add_special_tokens=False)), strict=True))
+            found = self._pieces(missing)
             if len(self.cache) + len(found) <= self.entries:
                 self.cache.update(found)
             else:
