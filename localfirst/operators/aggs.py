@@ -52,6 +52,20 @@ def final(aggs: list[Agg]) -> list[Column]:
     return out
 
 
+def partials(aggs: list[Agg]) -> tuple[list[Column], list[Column]]:
+    """Columns that sum a group up before a join, and those that finish the sums behind it."""
+    first, last = [], []
+    for k, a in enumerate(aggs):
+        x, name = a.expr if a.expr is not None else F.lit(1), f"__p{k}"
+        first.append((F.sum if a.fn in ("sum", "avg") else getattr(F, a.fn))(x).alias(name))
+        if a.fn == "avg":
+            first.append(F.count(x).alias(f"{name}c"))
+            last.append((F.sum(name).cast("double") / F.sum(f"{name}c")).alias(a.alias))
+        else:
+            last.append((F.sum if a.fn in ("sum", "count") else getattr(F, a.fn))(name).alias(a.alias))
+    return first, last
+
+
 def local_aggregate(df: DataFrame, keys: list[str], aggs: list[Column], carried: str | None = None) -> DataFrame:
     """Groups lie whole in their bucket: no exchange. ``carried`` is the bucket key, when the group key is finer and determines it."""
     if carried and carried not in keys:
@@ -88,20 +102,7 @@ def pre_join_aggregate(fact: DataFrame, other: DataFrame, on: tuple[str, str], f
     keys = [*fact_group, *other_group]
     if not eager:
         return fact.join(side, F.col(fk) == F.col("__pk")).groupBy(*keys).agg(*final(aggs))
-    partial, finish = [], []
-    for k, a in enumerate(aggs):
-        x, name = a.expr if a.expr is not None else F.lit(1), f"__p{k}"
-        if a.fn in ("sum", "avg"):
-            partial.append(F.sum(x).alias(name))
-        elif a.fn == "count":
-            partial.append(F.count(x).alias(name))
-        else:
-            partial.append(getattr(F, a.fn)(x).alias(name))
-        if a.fn == "avg":
-            partial.append(F.count(x).alias(f"{name}c"))
-            finish.append((F.sum(name).cast("double") / F.sum(f"{name}c")).alias(a.alias))
-        else:
-            finish.append((F.sum(name) if a.fn in ("sum", "count") else getattr(F, a.fn)(name)).alias(a.alias))
+    partial, finish = partials(aggs)
     return fact.groupBy(fk, *fact_group).agg(*partial).join(side, F.col(fk) == F.col("__pk")).groupBy(*keys).agg(*finish)
 
 

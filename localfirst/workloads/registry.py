@@ -60,8 +60,9 @@ def _planned(name, spark, sf_dir):
     from localfirst.plans.planner import Planner, example_queries
     from pyspark.sql import functions as F
 
-    out = Planner(spark, sf_dir).run(example_queries()[name])
-    return out.withColumn("rev", F.col("rev").cast("double")) if "rev" in out.columns else out
+    planner = Planner(spark, sf_dir, most_broadcast=0) if name == "nation_quantity" else Planner(spark, sf_dir)
+    out = planner.run(example_queries()[name])
+    return out.withColumns({c: F.col(c).cast("double") for c in ("rev", "qty") if c in out.columns})
 
 
 _PLANNED_SQL = {
@@ -73,6 +74,7 @@ _PLANNED_SQL = {
     "q10": tpch_sql.SQL["q10"].replace("AS revenue", "AS rev"),
     "supplier_parts": f"WITH {tpch_sql.OFFERS} SELECT p_brand, s_nationkey, CAST(sum(ps_availqty) AS BIGINT) AS available FROM part JOIN offers ON p_partkey = ps_partkey JOIN supplier ON ps_suppkey = s_suppkey GROUP BY 1, 2",
 }
+_PLANNED_SQL["nation_quantity"] = preagg.SQL["nation_quantity"]
 for _name, _sql in _PLANNED_SQL.items():
     add(f"planned_{_name}", partial(_planned, _name), _sql)
 
