@@ -122,13 +122,20 @@ def give_back() -> None:
         pass
 
 
+def sliced(batches, rows: int = 2_000):
+    """Views of at most ``rows`` rows, so that what a function builds from a batch stays small."""
+    for b in batches:
+        for at in range(0, b.num_rows, rows):
+            yield b.slice(at, rows)
+
+
 def tidy(owner: str, run: Callable) -> Callable:
-    """A batch function that starts and ends as above."""
+    """A batch function that starts and ends as above, over slices of its batches."""
 
     def wrapped(batches):
         own_worker(owner)
         try:
-            yield from run(batches)
+            yield from run(sliced(batches))
         finally:
             give_back()
 
