@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
 from localfirst.catalog import LayoutEntry
-from localfirst.operators import layout, side
+from localfirst.operators import joins, layout, side
 from localfirst.schemas import schema
 
 
@@ -34,6 +34,15 @@ def semijoin(df: DataFrame, fk: str, keys: list) -> DataFrame:
     return df.where(F.col(fk).isin(keys))
 
 
+def split_semijoin(df: DataFrame, fk: str, dim: DataFrame, pk: str, where: Column | str | None = None, max_keys: int = side.MAX_KEYS) -> DataFrame:
+    """A semijoin with all selected keys of ``dim``: by key list, and with more than ``max_keys`` by a stream-static join."""
+    keys = joins.key_set(dim, pk, where)
+    try:
+        return semijoin(df, fk, side.lookup_keys(keys, pk, limit=max_keys))
+    except side.TooManyKeys:
+        return df.join(keys, df[fk] == keys[pk], "left_semi")
+
+
 def decorate(df: DataFrame, id_col: str, dict_df: DataFrame, key: str, text: str, as_: str) -> DataFrame:
     return side.decorate(df, id_col, dict_df, key, text, as_, drop_id=False)
 

@@ -306,8 +306,7 @@ def stream_tumbling(spark, sf_dir):
 
 @query("SELECT event_type, count(*) AS cnt FROM events WHERE user_id IN (SELECT c_custkey FROM customer WHERE c_nationkey IN (3, 9)) GROUP BY 1")
 def stream_semijoin(spark, sf_dir):
-    keys = side.lookup_keys(t(spark, sf_dir, "customer").where("c_custkey < 1000"), "c_custkey", F.col("c_nationkey").isin(3, 9))
-    e = ev.semijoin(ev.read_events(spark, _batch_dir(spark, sf_dir)), "user_id", keys)
+    e = ev.split_semijoin(ev.read_events(spark, _batch_dir(spark, sf_dir)), "user_id", t(spark, sf_dir, "customer"), "c_custkey", F.col("c_nationkey").isin(3, 9))
     return _drained(e.groupBy("event_type").agg(F.count("*").alias("cnt")), "complete")
 
 
