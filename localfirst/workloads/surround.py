@@ -96,6 +96,19 @@ for _how in ("left", "right", "full", "left_semi", "left_anti"):
     SQL[f"join_{_how}"] = _cte + ("SELECT * FROM c " + ("SEMI" if _how == "left_semi" else "ANTI") + " JOIN o ON c_custkey = o_custkey" if _how in ("left_semi", "left_anti") else f"SELECT coalesce(c_custkey, -1) AS c_custkey, coalesce(o_custkey, -1) AS o_custkey, coalesce(n, -1) AS n FROM c {_how.upper()} JOIN o ON c_custkey = o_custkey")
 
 
+def _whole_join(how: str, spark, sf_dir):
+    """As above over the whole tables: both sides have unmatched rows by status, date and balance."""
+    c = t(spark, sf_dir, "customer").where("c_acctbal > 0").select("c_custkey")
+    o = t(spark, sf_dir, "orders").where("o_orderstatus = 'F' AND o_orderdate < TIMESTAMP_NTZ '1997-01-01'").groupBy("o_custkey").agg(F.count("*").alias("n"))
+    return relational.join(c, o, [("c_custkey", "o_custkey")], how).fillna(-1)
+
+
+for _how in ("left", "right", "full", "left_semi", "left_anti"):
+    QUERIES[f"join_whole_{_how}"] = partial(_whole_join, _how)
+    _cte = "WITH c AS (SELECT c_custkey FROM customer WHERE c_acctbal > 0), o AS (SELECT o_custkey, count(*) AS n FROM orders WHERE o_orderstatus = 'F' AND o_orderdate < TIMESTAMP '1997-01-01' GROUP BY 1) "
+    SQL[f"join_whole_{_how}"] = _cte + ("SELECT * FROM c " + ("SEMI" if _how == "left_semi" else "ANTI") + " JOIN o ON c_custkey = o_custkey" if _how in ("left_semi", "left_anti") else f"SELECT coalesce(c_custkey, -1) AS c_custkey, coalesce(o_custkey, -1) AS o_custkey, coalesce(n, -1) AS n FROM c {_how.upper()} JOIN o ON c_custkey = o_custkey")
+
+
 @query("SELECT n_name, r_name FROM nation CROSS JOIN region")
 def join_cross(spark, sf_dir):
     return relational.join(t(spark, sf_dir, "nation").select("n_name"), t(spark, sf_dir, "region").select("r_name"), [])
