@@ -4,8 +4,13 @@ Each page is read once into blocks, each in a zone: ``article`` (an article elem
 such), ``chrome`` (menus, headers, footers, sidebars, notices, adverts, forms, reader comments) or ``body`` (anything
 else that shows). A page that marks its article returns exactly the article's blocks. For the others, the token
 streams of a host's pages (chrome of all pages included, as evidence) are concatenated into a suffix array, cut at
-``min_tokens``; tokens covered by a substring that repeats across distinct pages are boilerplate, and the unique runs
-of the page's body blocks are its text.
+``min_tokens``; tokens covered by a substring that ``min_pages`` pages and ``min_share`` of the host's pages hold are
+boilerplate, and the other runs of the page's body blocks are its text. Pages with the same body count as one page, so
+an article crawled or reprinted under several page_ids keeps its text, and a quote that few pages share stays in each.
+
+Limits: boilerplate of less than ``min_tokens`` tokens, of a host with fewer than ``min_pages`` different pages, or of a
+section with less than ``min_share`` of the host's pages stays in the text; a passage that so many different bodies quote
+goes. Copies that differ in a token are different pages.
 
 A host is worked on in shards of about ``shard_tokens`` tokens (whole pages, dealt by hash), so the array fits a
 worker whatever a host's size. Shards of one host exchange the hashes of their ``min_tokens``-long substrings with page
@@ -13,11 +18,12 @@ counts, so a repeat counts across shards as it does within one.
 
 Defined cases: null or empty html gives empty text; a null url is the host ""; broken markup is read as far as it
 goes (an unfinished tag at the end is dropped, an unfinished reference stays); repeated rows each have a row and don't
-count as distinct pages when page_id and url agree; an empty table gives no rows; other columns are not read.
+count as distinct pages when page_id and url or the body agree; an empty table gives no rows; other columns are not read.
 """
 
 from __future__ import annotations
 
+import hashlib
 import html as entities
 import re
 
@@ -262,7 +268,7 @@ def covered(streams: list[list[str]], pages: list, depth: int, min_pages: int) -
 
 
 _MAIN = "page_id BIGINT, url STRING, text STRING, n_chars BIGINT"
-_STREAM = "page_id BIGINT, url STRING, host STRING, row BIGINT, marked BOOLEAN, n_tokens BIGINT, blocks ARRAY<STRING>, evidence ARRAY<STRING>"
+_STREAM = "page_id BIGINT, url STRING, host STRING, body STRING, row BIGINT, marked BOOLEAN, n_tokens BIGINT, blocks ARRAY<STRING>, evidence ARRAY<STRING>"
 
 
 def _pages(pages: DataFrame) -> DataFrame:
@@ -291,7 +297,9 @@ def marked_pages(pages: DataFrame) -> DataFrame:
 
 
 def page_streams(pages: DataFrame) -> DataFrame:
-    """Every page's blocks outside a marked article: body blocks of pages without one, and chrome as evidence."""
+    """Every page's blocks outside a marked article: body blocks of pages without one, and chrome as evidence.
+
+    ``body`` is a digest that pages share when all of their body blocks, or their marked articles, agree."""
     ship_package(pages.sparkSession)
 
     def run(batches):
@@ -303,22 +311,26 @@ def page_streams(pages: DataFrame) -> DataFrame:
                 marked = any(z in ("article", "main") for _, z in blocks) or not any(z == "body" for _, z in blocks)
                 own = [] if marked else [t for t, z in blocks if z == "body"]
                 rest = [t for t, z in blocks if z == "chrome" or marked and z == "body"]
-                out.append((page, url, host_of(url), row, marked, sum(t.count(" ") + 1 for t in own + rest), own, rest))
+                told = ("marked", marked_text(blocks) or repr((page, url))) if marked else own
+                out.append((page, url, host_of(url), hashlib.sha256("\n".join(told).encode("utf-8", "replace")).hexdigest(), row, marked, sum(t.count(" ") + 1 for t in own + rest), own, rest))
                 row += 1
-            columns = list(zip(*out, strict=True)) or [[]] * 8
+            columns = list(zip(*out, strict=True)) or [[]] * 9
             n, s, many = pa.int64(), pa.string(), pa.list_(pa.string())
-            names = ["page_id", "url", "host", "row", "marked", "n_tokens", "blocks", "evidence"]
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, [n, s, s, n, pa.bool_(), n, many, many], strict=True)], names)
+            names = ["page_id", "url", "host", "body", "row", "marked", "n_tokens", "blocks", "evidence"]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, [n, s, s, s, n, pa.bool_(), n, many, many], strict=True)], names)
 
     return _pages(pages).mapInArrow(tidy("html", run), _STREAM)
 
 
-def unmarked_pages(streams: DataFrame, min_tokens: int = 8, min_pages: int = 2, shard_tokens: int = 300_000) -> DataFrame:
+def unmarked_pages(streams: DataFrame, min_tokens: int = 8, min_pages: int = 3, min_share: float = 0.5, shard_tokens: int = 300_000) -> DataFrame:
     """page_id, url, text, n_chars of the pages without a marked article: what the host's suffix array leaves."""
     depth = 1 << max(0, min_tokens - 1).bit_length()
-    hosts = streams.groupBy("host").agg(F.ceil(F.sum("n_tokens") / shard_tokens).alias("shards"), F.sum(F.when(~F.col("marked"), 1).otherwise(0)).alias("todo"))
-    hosts = materialize(hosts.where("todo > 0").select("host", F.greatest(F.col("shards"), F.lit(1)).alias("shards")), "hosts")
-    dealt = materialize(streams.join(hosts, "host").withColumn("shard", F.pmod(F.xxhash64("page_id", "url"), F.col("shards"))), "page-shards")
+    open_hosts = materialize(streams.where(~F.col("marked")).select("host").distinct(), "hosts")
+    # one page stands for all with its body: their texts are the same
+    bodies = streams.join(open_hosts, "host").groupBy("host", "body").agg(F.min(F.struct("page_id", "url", "row", "marked", "n_tokens", "blocks", "evidence")).alias("one")).select("host", "body", "one.*")
+    bodies = materialize(bodies, "page-bodies")
+    sizes = bodies.where("n_tokens > 0").groupBy("host").agg(F.ceil(F.sum("n_tokens") / shard_tokens).alias("shards"), F.greatest(F.lit(min_pages), F.ceil(F.count("*") * F.lit(float(min_share)))).cast("long").alias("need"))
+    dealt = materialize(bodies.join(sizes, "host").withColumn("shard", F.pmod(F.xxhash64("page_id", "url"), F.col("shards"))), "page-shards")
 
     def load(rows: pd.DataFrame) -> tuple[pd.DataFrame, list, list]:
         rows = rows.sort_values(["page_id", "url", "row"], kind="stable").reset_index(drop=True)
@@ -334,29 +346,30 @@ def unmarked_pages(streams: DataFrame, min_tokens: int = 8, min_pages: int = 2,
     def offer(rows: pd.DataFrame) -> pd.DataFrame:
         found = TokenStreams(*load(rows)[1], depth).windows().values()
         out = pd.DataFrame({"h": [h for h, _ in found], "pages": [n for _, n in found]}, dtype="int64")
+        out.insert(0, "need", int(rows["need"].iloc[0]))
         out.insert(0, "shard", int(rows["shard"].iloc[0]))
         out.insert(0, "host", rows["host"].iloc[0])
         return out
 
     def unique(rows: pd.DataFrame, known: pd.DataFrame) -> pd.DataFrame:
         if not len(rows):
-            return pd.DataFrame({"page_id": pd.Series(dtype="Int64"), "url": pd.Series(dtype=object), "text": pd.Series(dtype=object), "n_chars": pd.Series(dtype="int64")})
+            return pd.DataFrame({c: pd.Series(dtype=object) for c in ("host", "body", "text")})
         rows, streams, place = load(rows)
         texts: dict[int, list[str]] = {}
-        masks = TokenStreams(*streams, depth).covered(min_pages, set(known["h"].tolist()))
+        masks = TokenStreams(*streams, depth).covered(int(rows["need"].iloc[0]), set(known["h"].tolist()))
         for words, mask, (i, mine) in zip(streams[0], masks, place, strict=True):
             if mine and not mask.all():
                 texts.setdefault(i, []).append(" ".join(w for w, m in zip(words, mask, strict=True) if not m))
-        out = rows.loc[~rows["marked"].astype(bool), ["page_id", "url"]].copy()
+        out = rows.loc[~rows["marked"].astype(bool), ["host", "body"]].copy()
         out["text"] = [" ".join(texts.get(i, [])) for i in out.index]
-        out["n_chars"] = out["text"].str.len().astype("int64")
         return out
 
     # shards of one host tell each other what they hold; a host of one shard has nothing to ask
-    offered = materialize(dealt.where("shards > 1").groupBy("host", "shard").applyInPandas(offer, "host STRING, shard BIGINT, h BIGINT, pages BIGINT"), "windows")
-    often = offered.groupBy("host", "h").agg(F.sum("pages").alias("pages"), F.count("*").alias("shards")).where((F.col("pages") >= min_pages) & (F.col("shards") > 1)).select("host", "h")
-    known = offered.where(F.col("pages") < min_pages).select("host", "shard", "h").join(often, ["host", "h"], "left_semi")
-    return dealt.groupBy("host", "shard").cogroup(known.groupBy("host", "shard")).applyInPandas(unique, _MAIN)
+    offered = materialize(dealt.where("shards > 1").groupBy("host", "shard").applyInPandas(offer, "host STRING, shard BIGINT, need BIGINT, h BIGINT, pages BIGINT"), "windows")
+    often = offered.groupBy("host", "h").agg(F.sum("pages").alias("pages"), F.max("need").alias("need"), F.count("*").alias("shards")).where("pages >= need and shards > 1").select("host", "h")
+    known = offered.where("pages < need").select("host", "shard", "h").join(often, ["host", "h"], "left_semi")
+    texts = dealt.groupBy("host", "shard").cogroup(known.groupBy("host", "shard")).applyInPandas(unique, "host STRING, body STRING, text STRING")
+    return streams.where(~F.col("marked")).select("page_id", "url", "host", "body").join(texts, ["host", "body"]).select("page_id", "url", "text", F.length("text").cast("long").alias("n_chars"))
 
 
 def main_text(pages: DataFrame, **how) -> DataFrame:

@@ -256,6 +256,17 @@ def test_unmarked_pages_lose_what_their_host_repeats(spark):
         assert sorted(((r.page_id, r.text, r.n_chars) for r in html_text.main_text(df, shard_tokens=tokens).collect()), key=str) == got
 
 
+def test_unmarked_articles_keep_reprints_and_shared_quotes(spark):
+    words = lambda k, n: " ".join(f"w{k}x{i}" for i in range(n))
+    foot, quote = words("foot", 10), words("quote", 20)
+    told = [words(i, 30) for i in range(5)] + [f"{words(i, 9)} {quote} {words(-i, 9)}" for i in (6, 7)]
+    pages = [(i, f"http://h.example/{i}", t) for i, t in enumerate(told)] + [(10 + i, f"http://h.example/again{i}", told[0]) for i in range(9)]
+    pages += [(i, f"http://two.example/{i}", f"{quote} {words(i, 5)}") for i in (30, 31)] + [(i, f"http://one.example/{i}", told[0]) for i in (40, 41, 42)]
+    df = spark.createDataFrame([(i, u, f"<div>{t}</div><div>{foot if 'h.ex' in u else ''}</div>") for i, u, t in pages], "page_id long, url string, html string")
+    for how in ({}, {"shard_tokens": 60}):
+        assert {r.page_id: r.text for r in html_text.main_text(df, **how).collect()} == {i: t for i, _, t in pages}
+
+
 def test_given_pages(spark):
     import html
 
