@@ -621,6 +621,23 @@ def test_toxicity_on_odd_rows(odd, empty, labels, small_docs):
     assert toxicity.decide(small_docs, labels.limit(0)).select("score").distinct().count() == 1
 
 
+def test_rejection_goes_by_the_threshold_of_the_language(spark, small_docs, labels, make, monkeypatch):
+    model = toxicity.train(small_docs, labels)
+    text = small_docs.where("text <> ''").first().text
+    score = float(model.score_of(toxicity.Scorer(model).logits([text]))[0])
+    model.thresholds = {"": score + 0.01, "en": score - 0.01, "de": score + 0.01}
+    monkeypatch.setattr(toxicity, "train", lambda *a, **k: model)
+    docs = make([(1, text, "en", "a"), (2, text, "de", "a"), (3, text, None, "a"), (4, text, "xx", "a")])
+    assert sorted(r.doc_id for r in toxicity.drop_toxic(docs, labels).collect()) == [2, 3, 4]
+    assert toxicity.drop_toxic(docs.drop("lang"), labels).count() == 4
+
+
+def test_every_language_has_a_threshold_of_its_own(spark):
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
+    model = toxicity.train(docs, labels)
+    assert set(model.thresholds) == {""} | {r.lang for r in docs.select("lang").distinct().collect()}
+
+
 def test_gradient_step_lowers_the_loss():
     texts = ["you are a moron friend", "a nice day friend", "moron again", "day of rain"] * 8
     y = toxicity.np.array([1, 0, 1, 0] * 8)
