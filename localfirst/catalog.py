@@ -21,6 +21,9 @@ class LayoutEntry:
     cluster_by: tuple[str, ...] = ()
     carried: tuple[str, str] | None = None  # (determining column, carried column)
     seconds: float = 0.0
+    fmt: str = "parquet"
+    path: str = ""  # where a distributed table's files lie
+    phases: tuple[tuple[str, float], ...] = ()  # seconds of each step of the load
 
     def read(self, spark: SparkSession) -> DataFrame:
         return spark.table(self.relation) if self.buckets else spark.read.parquet(self.relation)

@@ -83,20 +83,22 @@ def post_join_aggregate(joined: DataFrame, keys: list[str], aggs: list[Column],
 
 def eager_pays(fact: DataFrame, join_key: str, group: list[str], rows: int | None = None, sketches: dict[str, int] | None = None) -> bool:
     """Whether V(group) * V(join key) is below the number of rows."""
-    known = sketches or ndv(fact, join_key, *group)
+    known = dict(sketches or {})
+    if missing := [c for c in (join_key, *group) if c not in known]:
+        known |= ndv(fact, *missing)
     product = known[join_key]
     for g in group:
         product *= known[g]
     return product < (fact.count() if rows is None else rows)
 
 
-def pre_join_aggregate(fact: DataFrame, other: DataFrame, on: tuple[str, str], fact_group: list[str], other_group: list[str], aggs: list[Agg], decide: str = "auto", broadcast: bool = False) -> DataFrame:
+def pre_join_aggregate(fact: DataFrame, other: DataFrame, on: tuple[str, str], fact_group: list[str], other_group: list[str], aggs: list[Agg], decide: str = "auto", broadcast: bool = False, rows: int | None = None, sketches: dict[str, int] | None = None) -> DataFrame:
     """Group and sum the fact by (join key, its group columns), then join, then finish.
 
-    ``decide``: auto (the distinct-count rule), eager or late. The other side's key needn't be unique: a partial row
+    ``decide``: auto (the distinct-count rule, on ``rows`` and ``sketches`` if the catalog has them), eager or late. The other side's key needn't be unique: a partial row
     that matches m rows of it counts m times, as its raw rows would. Groups without a match fall out in the join."""
     fk, pk = on
-    eager = decide == "eager" or decide == "auto" and eager_pays(fact, fk, fact_group)
+    eager = decide == "eager" or decide == "auto" and eager_pays(fact, fk, fact_group, rows, sketches)
     side_cols = other.select(F.col(pk).alias("__pk"), *other_group)
     side = F.broadcast(side_cols) if broadcast else side_cols.hint("shuffle_hash")
     keys = [*fact_group, *other_group]

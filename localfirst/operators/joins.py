@@ -13,9 +13,7 @@ from pyspark.sql.types import StructType
 from localfirst.catalog import LayoutEntry
 from localfirst.operators import side
 from localfirst.operators.layout import write_bucketed
-
-BROADCAST_BYTES = 512 << 20  # a relation that an executor can hold beside its work
-TASK_ROWS = 2_000_000
+from localfirst.operators.sizes import BROADCAST_BYTES, TASK_ROWS, fits
 
 
 def _on(l: DataFrame, r: DataFrame, on: list[tuple[str, str]]) -> Column:
@@ -63,20 +61,6 @@ def materialize_directed(anchor: LayoutEntry, moving: DataFrame, key: str, where
     return write_bucketed(rows, key, anchor.buckets, (key,), table, anchor.layout)
 
 
-def estimated_bytes(df: DataFrame) -> int:
-    """The optimizer's bound on a relation's size."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-
-
-def fits(df: DataFrame, most_bytes: int = BROADCAST_BYTES, most_rows: int = TASK_ROWS) -> bool:
-    """Whether ``df`` may be broadcast: by estimate, else by a count that stops at the bound."""
-    if estimated_bytes(df) <= most_bytes:
-        return True
-    width = max(8, sum(f.dataType.defaultSize() if hasattr(f.dataType, "defaultSize") else 16 for f in df.schema.fields))
-    rows = min(most_rows, most_bytes // width)
-    return df.limit(rows + 1).count() <= rows
-
-
 def local_broadcast_join(large: DataFrame, small: DataFrame, on: list[tuple[str, str]], how: str = "inner", most_bytes: int = BROADCAST_BYTES) -> DataFrame:
     """The small side goes to every executor once, shared by its tasks, and is probed inside the scan's stage.
 

@@ -50,7 +50,8 @@ class Policy:
     pushed into the scan), local (broadcast in the engine), task (hash probe in task code), reduce (both sides
     shuffled). ``split_join``: the same choice, without in_list, for joins that need more than a key list. ``backend``:
     column or row. ``catalyst``: leave every choice to Spark's own optimizer. ``step_writes``: write each join's result and read
-    it back, as a series of separate statements does.
+    it back, as a series of separate statements does. ``months``: dated tables are also cut into months, and date ranges
+    skip the others. ``sort_agg``: aggregate by sorting where the input is sorted already.
     """
 
     layout: str = "ref"
@@ -63,6 +64,8 @@ class Policy:
     catalyst: bool = False
     adaptive: bool = True
     step_writes: bool = False
+    months: bool = False
+    sort_agg: bool = False
 
     def __post_init__(self):
         if self.layout not in ("ref", "pk", "flat") or self.semijoin not in ("in_list", "local", "task", "reduce") or self.split_join not in ("local", "task", "reduce") or self.backend not in ("column", "row"):
@@ -91,6 +94,8 @@ def policy_session(spark: SparkSession, policy: Policy, buckets: int) -> SparkSe
     if not policy.catalyst:
         # joins are chosen by the engine: nothing is broadcast by a guess at its size
         conf |= {"spark.sql.autoBroadcastJoinThreshold": "-1", "spark.sql.adaptive.autoBroadcastJoinThreshold": "-1", "spark.sql.optimizer.runtime.bloomFilter.enabled": "false", "spark.sql.optimizer.dynamicPartitionPruning.enabled": "false"}
+    if policy.sort_agg:
+        conf["spark.sql.execution.replaceHashWithSortAgg"] = "true"
     if policy.backend == "row":
         conf |= {"spark.sql.parquet.enableVectorizedReader": "false", "spark.sql.codegen.wholeStage": "false"}
     for k, v in conf.items():

@@ -76,9 +76,10 @@ def stateful_topn(df: DataFrame, key: str, value: str, n: int) -> DataFrame:
 
 
 def append_layout(df: DataFrame, entry: LayoutEntry, parent: DataFrame | None, parent_pk: str | None, ancestor_key: str | None, checkpoint: str) -> StreamingQuery:
-    """Each micro-batch is placed by the entry's function, its ancestor key looked up in ``parent``, and appended."""
-    def one(batch: DataFrame, _: int) -> None:
-        layout.append_batch(entry, batch, parent, parent_pk, ancestor_key)
+    """Each micro-batch is placed by the entry's function, its ancestor key looked up in ``parent``, and appended; a batch
+    that is replayed after a failure takes the place of its first try."""
+    def one(batch: DataFrame, number: int) -> None:
+        layout.append_batch(entry, batch, parent, parent_pk, ancestor_key, number)
         df.sparkSession.catalog.refreshTable(entry.relation)  # the batch runs in a session of its own
 
     return df.writeStream.foreachBatch(one).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()

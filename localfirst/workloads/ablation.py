@@ -30,15 +30,7 @@ def step(query: str, name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def q18_sorted(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The order sums by sort-based aggregation over buckets clustered on the order key: no sort, no exchange."""
-    r = tpch.Run(spark, sf_dir, FULL.but(top_n=True))
-    before = r.s.conf.get("spark.sql.execution.replaceHashWithSortAgg", "false")
-    r.s.conf.set("spark.sql.execution.replaceHashWithSortAgg", "true")
-    try:
-        out = tpch.q18(r)
-        out._jdf.queryExecution().executedPlan()  # planned under the setting
-        return out
-    finally:
-        r.s.conf.set("spark.sql.execution.replaceHashWithSortAgg", before)
+    return tpch.run("q18", spark, sf_dir, FULL.but(sort_agg=True))
 
 
 _REPORT = "step STRING, seconds DOUBLE, hash_exchanges INT, broadcasts INT, exchange_bytes BIGINT, exchange_records BIGINT, last_records BIGINT, local_rows BIGINT, columns_read INT, local_joins INT, moved_joins INT, spill BIGINT"

@@ -9,8 +9,9 @@ from localfirst.workloads import tpch
 
 #: plain files, full scans, joins that shuffle everything, one statement per join
 FLAT_SHUFFLE = Policy(layout="flat", semijoin="reduce", split_join="reduce", pre_agg=False, top_n=False, step_writes=True)
-#: a parallel row database: primary-key hashing, row backend, its own broadcast of small tables
-PK_LAYOUT = Policy(layout="pk", semijoin="local", split_join="local", pre_agg=False, backend="row")
+#: a parallel row database: primary-key hashing, dated tables cut by month, customers and suppliers ordered by nation,
+#: row backend, its own broadcast of small tables
+PK_LAYOUT = Policy(layout="pk", semijoin="local", split_join="local", pre_agg=False, backend="row", months=True)
 #: the engine's first version: local joins on primary-key buckets, none of the newer techniques
 LOCAL_ONLY = Policy(layout="pk", semijoin="reduce", split_join="reduce", post_agg=False, pre_agg=False, top_n=False)
 ROW_BACKEND = FULL.but(backend="row")

@@ -107,9 +107,10 @@ def layout_overflow(spark, sf_dir):
     """Heavy customers leave the buckets: a local join for the rest, a broadcast join for them, one union."""
     r = Run(spark, sf_dir)
     l, o = r.t("lineitem", "l_orderkey", "l_custkey", "l_returnflag"), r.t("orders", "o_orderkey", "o_custkey")
-    rest, hot = layout.split_overflow(l, "l_custkey", 0.0012)
-    on = [("l_orderkey", "o_orderkey")]
-    rows = joins.local_join(rest, o, on, ("l_custkey", "o_custkey")).select("l_returnflag").unionByName(joins.local_broadcast_join(hot, o, on).select("l_returnflag"))
+    share, on = 0.0012, [("l_orderkey", "o_orderkey")]
+    rest, hot = layout.split_overflow(l, "l_custkey", share)
+    orders = layout.of_heavy_keys(o, "o_custkey", layout.find_heavy_keys(l, "l_custkey", share), "l_custkey")
+    rows = joins.local_join(rest, o, on, ("l_custkey", "o_custkey")).select("l_returnflag").unionByName(joins.local_broadcast_join(hot, orders, on).select("l_returnflag"))
     return rows.groupBy("l_returnflag").agg(F.count("*").alias("n"))
 
 

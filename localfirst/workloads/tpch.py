@@ -8,7 +8,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from localfirst.operators import aggs, joins, side, topn
+from localfirst.operators import aggs, joins, layout, side, topn
 from localfirst.operators.aggs import money, revenue
 from localfirst.operators.layout import Warehouse
 from localfirst.session import FULL, Policy, fresh_path, policy_session
@@ -18,10 +18,6 @@ def day(text: str) -> Column:
     return F.expr(f"TIMESTAMP_NTZ'{text}'")
 
 
-def between(column: str, first: str, before: str) -> Column:
-    return (F.col(column) >= day(first)) & (F.col(column) < day(before))
-
-
 def dbl(c: Column) -> Column:
     return c.cast("double")
 
@@ -34,8 +30,24 @@ class Run:
         self.s = policy_session(spark, policy, self.house.buckets)
 
     def t(self, table: str, *columns: str) -> DataFrame:
-        df = self.house.entry(self.p.layout, table, self.p.backend).read(self.s)
-        return df.select(*columns) if columns else df
+        df = self.house.entry(self.p.layout, table, self.p.backend, self.p.months).read(self.s)
+        extra = [m for _, m in (layout.MONTHS.get(table),) if self.p.months] if table in layout.MONTHS else []
+        return df.select(*columns, *extra) if columns else df
+
+    def during(self, df: DataFrame, column: str, first: str | None, before: str | None) -> DataFrame:
+        """Rows dated [first, before), either end open; where the table is cut by month, other months aren't read."""
+        day_of, kept = F.col(column), F.lit(True)
+        month = dict(layout.MONTHS.values()).get(column)
+        if first:
+            kept = kept & (day_of >= day(first))
+        if before:
+            kept = kept & (day_of < day(before))
+        if month in df.columns:
+            kept = kept & (F.col(month) >= first[:7] if first else F.lit(True)) & (F.col(month) <= before[:7] if before else F.lit(True))
+        return df.where(kept)
+
+    def statistics(self, table: str) -> layout.Statistics | None:
+        return layout.statistics(self.house.entry(self.p.layout, table, self.p.backend, self.p.months), self.s)
 
     def _step(self, df: DataFrame) -> DataFrame:
         if not self.p.step_writes:
@@ -126,7 +138,7 @@ LINE = ("l_orderkey", "l_suppkey", "l_extendedprice", "l_discount")
 
 
 def q01(r: Run) -> DataFrame:
-    l = r.t("lineitem").where(F.col("l_shipdate") <= day("2001-06-01"))
+    l = r.during(r.t("lineitem"), "l_shipdate", None, "2001-06-02").where(F.col("l_shipdate") <= day("2001-06-01"))
     avg = lambda c: dbl(F.sum(money(c))) / F.count("*")
     return r.group(l, ["l_returnflag", "l_linestatus"],
         dbl(F.sum(money("l_quantity"))).alias("sum_qty"), dbl(F.sum(money("l_extendedprice"))).alias("sum_base"),
@@ -147,8 +159,8 @@ def q02(r: Run) -> DataFrame:
 
 def q03(r: Run) -> DataFrame:
     c = r.t("customer", "c_custkey", "c_mktsegment").where("c_mktsegment = 'BUILDING'").select("c_custkey")
-    o = r.t("orders", "o_orderkey", "o_custkey", "o_orderdate").where(F.col("o_orderdate") < day("1998-03-15"))
-    l = r.t("lineitem").where(F.col("l_shipdate") > day("1998-03-15")).select("l_orderkey", "l_extendedprice", "l_discount", *r.carried)
+    o = r.during(r.t("orders", "o_orderkey", "o_custkey", "o_orderdate"), "o_orderdate", None, "1998-03-15")
+    l = r.during(r.t("lineitem"), "l_shipdate", "1998-03-15", None).where(F.col("l_shipdate") > day("1998-03-15")).select("l_orderkey", "l_extendedprice", "l_discount", *r.carried)
     rows = r.orders_customer(r.lines_orders(l, o), c)
     sums = aggs.local_aggregate(rows, ["l_orderkey", "o_orderdate"], [F.sum(revenue()).alias("rev")], *r.carried)
     best = r.top(sums, [F.desc("rev"), F.col("o_orderdate"), F.col("l_orderkey")], 10)
@@ -156,7 +168,7 @@ def q03(r: Run) -> DataFrame:
 
 
 def q04(r: Run) -> DataFrame:
-    o = r.t("orders", "o_orderkey", "o_custkey", "o_orderdate", "o_orderpriority").where(between("o_orderdate", "1997-07-01", "1997-10-01"))
+    o = r.during(r.t("orders", "o_orderkey", "o_custkey", "o_orderdate", "o_orderpriority"), "o_orderdate", "1997-07-01", "1997-10-01")
     l = r.t("lineitem", "l_orderkey", "l_shipdate", *r.carried)
     on = [("o_orderkey", "l_orderkey")] + ([("o_custkey", "l_custkey")] if r.carried else [])
     late = r._step(r._join(o, l, on, "left_semi", r.p.layout != "flat", l["l_shipdate"] < o["o_orderdate"]))
@@ -171,7 +183,7 @@ def q05(r: Run) -> DataFrame:
     nations, _ = r.nations_of("ASIA")
     c = r.restrict(r.t("customer", "c_custkey", "c_nationkey"), "c_nationkey", nations, "n_nationkey")
     s = r.restrict(r.t("supplier", "s_suppkey", "s_nationkey"), "s_nationkey", nations, "n_nationkey")
-    o = r.t("orders", "o_orderkey", "o_custkey", "o_orderdate").where(between("o_orderdate", "1997-01-01", "1998-01-01")).drop("o_orderdate")
+    o = r.during(r.t("orders", "o_orderkey", "o_custkey", "o_orderdate"), "o_orderdate", "1997-01-01", "1998-01-01").drop("o_orderdate")
     rows = _chain(r, c, o, r.t("lineitem", *LINE, *r.carried))
     # customer and supplier share a nation: part of the join's key, so foreign rows die in the join
     rows = r.with_supplier(rows, s, [("l_suppkey", "s_suppkey"), ("c_nationkey", "s_nationkey")])
@@ -180,7 +192,7 @@ def q05(r: Run) -> DataFrame:
 
 
 def q06(r: Run) -> DataFrame:
-    l = r.t("lineitem").where(between("l_shipdate", "1997-01-01", "1998-01-01") & money("l_discount").between(F.lit("0.05").cast(aggs.MONEY), F.lit("0.07").cast(aggs.MONEY)) & (F.col("l_quantity") < 24))
+    l = r.during(r.t("lineitem"), "l_shipdate", "1997-01-01", "1998-01-01").where(money("l_discount").between(F.lit("0.05").cast(aggs.MONEY), F.lit("0.07").cast(aggs.MONEY)) & (F.col("l_quantity") < 24))
     return l.agg(dbl(F.sum(money("l_extendedprice") * money("l_discount"))).alias("revenue"))
 
 
@@ -188,7 +200,7 @@ def q07(r: Run) -> DataFrame:
     pair = r.t("nation").where(F.col("n_name").isin("NATION_6", "NATION_7"))
     c = r.restrict(r.t("customer", "c_custkey", "c_nationkey"), "c_nationkey", pair, "n_nationkey")
     s = r.restrict(r.t("supplier", "s_suppkey", "s_nationkey"), "s_nationkey", pair, "n_nationkey")
-    l = r.t("lineitem", *LINE, "l_shipdate", *r.carried).where(between("l_shipdate", "1997-01-01", "1999-01-01"))
+    l = r.during(r.t("lineitem", *LINE, "l_shipdate", *r.carried), "l_shipdate", "1997-01-01", "1999-01-01")
     rows = r.with_supplier(_chain(r, c, r.t("orders", "o_orderkey", "o_custkey"), l), s, [("l_suppkey", "s_suppkey")]).where("s_nationkey <> c_nationkey")
     rows = rows.withColumn("l_year", F.year("l_shipdate"))
     sums = r.group(rows, ["s_nationkey", "c_nationkey", "l_year"], F.sum(revenue()).alias("rev"))
@@ -199,7 +211,7 @@ def q07(r: Run) -> DataFrame:
 def q08(r: Run) -> DataFrame:
     nations, _ = r.nations_of("AMERICA")
     c = r.restrict(r.t("customer", "c_custkey", "c_nationkey"), "c_nationkey", nations, "n_nationkey").select("c_custkey")
-    o = r.t("orders", "o_orderkey", "o_custkey", "o_orderdate").where(between("o_orderdate", "1997-01-01", "1999-01-01"))
+    o = r.during(r.t("orders", "o_orderkey", "o_custkey", "o_orderdate"), "o_orderdate", "1997-01-01", "1999-01-01")
     p = r.t("part", "p_partkey", "p_type").where("p_type = 'ECONOMY'")
     rows = _chain(r, c, o, r.t("lineitem", *LINE, "l_partkey", *r.carried))
     rows = r.with_small(rows, p, ("l_partkey", "p_partkey"), [])
@@ -223,7 +235,7 @@ def q09(r: Run) -> DataFrame:
 
 
 def q10(r: Run) -> DataFrame:
-    o = r.t("orders", "o_orderkey", "o_custkey", "o_orderdate").where(between("o_orderdate", "1997-10-01", "1998-01-01")).drop("o_orderdate")
+    o = r.during(r.t("orders", "o_orderkey", "o_custkey", "o_orderdate"), "o_orderdate", "1997-10-01", "1998-01-01").drop("o_orderdate")
     l = r.t("lineitem").where("l_returnflag = 'R'").select("l_orderkey", "l_extendedprice", "l_discount", *r.carried)
     rows = _chain(r, r.t("customer", "c_custkey", "c_name", "c_acctbal", "c_nationkey"), o, l)
     keys = ["c_custkey", "c_name", "c_acctbal", "c_nationkey"]
@@ -241,7 +253,7 @@ def q11(r: Run) -> DataFrame:
 
 
 def q12(r: Run) -> DataFrame:
-    l = r.t("lineitem", "l_orderkey", "l_returnflag", "l_shipdate", *r.carried).where(F.col("l_returnflag").isin("R", "A") & between("l_shipdate", "1997-01-01", "1998-01-01"))
+    l = r.during(r.t("lineitem", "l_orderkey", "l_returnflag", "l_shipdate", *r.carried), "l_shipdate", "1997-01-01", "1998-01-01").where(F.col("l_returnflag").isin("R", "A"))
     o = r.t("orders", "o_orderkey", "o_custkey", "o_orderdate", "o_orderpriority")
     rows = r.lines_orders(l, o, extra=l["l_shipdate"] > o["o_orderdate"])
     high = F.col("o_orderpriority").isin("1-URGENT", "2-HIGH")
@@ -253,12 +265,16 @@ def q13(r: Run) -> DataFrame:
     o = r.t("orders", "o_orderkey", "o_custkey", "o_orderpriority").where("o_orderpriority <> '1-URGENT'").select("o_orderkey", "o_custkey")
     rows = r._step(r._join(c, o, [("c_custkey", "o_custkey")], "left", r.p.layout == "ref"))
     per = rows.groupBy("c_custkey").agg(F.count("o_orderkey").alias("c_count"))
-    return topn.fused_order_by(r.group(per, ["c_count"], F.count("*").alias("custdist")), [F.desc("custdist"), F.desc("c_count")])
+    known = r.statistics("orders")
+    # distinct counts d, d - 1, ... 0 of orders need d (d + 1) / 2 orders
+    most = int((2 * known.rows) ** 0.5) + 2 if known else None
+    return topn.fused_order_by(r.group(per, ["c_count"], F.count("*").alias("custdist")), [F.desc("custdist"), F.desc("c_count")], most)
 
 
 def q14(r: Run) -> DataFrame:
-    l = r.t("lineitem", "l_partkey", "l_extendedprice", "l_discount", "l_shipdate").where(between("l_shipdate", "1997-09-01", "1997-10-01"))
-    if r.p.pre_agg:  # at most one row a part leaves the scan's stage
+    l = r.during(r.t("lineitem", "l_partkey", "l_extendedprice", "l_discount", "l_shipdate"), "l_shipdate", "1997-09-01", "1997-10-01")
+    known = r.statistics("lineitem")
+    if r.p.pre_agg and known and aggs.eager_pays(l, "l_partkey", [], known.rows, known.distinct):
         l = l.groupBy("l_partkey").agg(F.sum(revenue()).alias("rev"))
     else:
         l = l.withColumn("rev", revenue())
@@ -268,7 +284,7 @@ def q14(r: Run) -> DataFrame:
 
 
 def q15(r: Run) -> DataFrame:
-    l = r.t("lineitem", "l_suppkey", "l_extendedprice", "l_discount", "l_shipdate").where(between("l_shipdate", "1997-01-01", "1997-04-01"))
+    l = r.during(r.t("lineitem", "l_suppkey", "l_extendedprice", "l_discount", "l_shipdate"), "l_shipdate", "1997-01-01", "1997-04-01")
     sums = l.groupBy("l_suppkey").agg(F.sum(revenue()).alias("rev"))
     most = sums.agg(F.max("rev").alias("most"))
     best = sums.join(F.broadcast(most), F.col("rev") == F.col("most"))
@@ -317,10 +333,11 @@ def q20(r: Run) -> DataFrame:
     p = r.t("part", "p_partkey", "p_name").where(F.col("p_name").startswith("red")).select("p_partkey")
     offers = r.part_offers(p, r.t("partsupp", "ps_partkey", "ps_suppkey", "ps_availqty"))
     offers = r.with_small(offers, s, ("ps_suppkey", "s_suppkey"), ["s_name"])
-    l = r.t("lineitem", "l_partkey", "l_suppkey", "l_quantity", "l_shipdate").where(between("l_shipdate", "1997-01-01", "1999-01-01"))
+    l = r.during(r.t("lineitem", "l_partkey", "l_suppkey", "l_quantity", "l_shipdate"), "l_shipdate", "1997-01-01", "1999-01-01")
     # join, sum and threshold behind one exchange of the lines: the offers' key is the group
     rows = joins.join_then_aggregate(l, offers, [("l_partkey", "ps_partkey"), ("l_suppkey", "ps_suppkey")], ["ps_partkey", "ps_suppkey", "s_name", "ps_availqty"], [dbl(F.sum(money("l_quantity"))).alias("shipped")], F.col("ps_availqty") > F.lit(0.5) * F.col("shipped"))
-    return topn.fused_order_by(rows.select("s_name").distinct(), [F.col("s_name")])
+    known = r.statistics("supplier")
+    return topn.fused_order_by(rows.select("s_name").distinct(), [F.col("s_name")], known.rows if known else None)
 
 
 QUERIES = {f.__name__: f for f in (q01, q02, q03, q04, q05, q06, q07, q08, q09, q10, q11, q12, q13, q14, q15, q16, q17, q18, q19, q20)}

@@ -136,3 +136,52 @@ def test_chunk_report_and_statistics(spark):
     assert chunk_report(spark, e).agg(F.sum("rows")).first()[0] == 1500
     layout.analyze(e, spark, ["o_custkey"])
     assert abs(layout.ndv(house.flat("orders"), "o_orderkey")["o_orderkey"] - 1500) < 100
+
+
+def test_rows_layouts_can_be_appended_to(spark):
+    df = spark.range(20).selectExpr("id AS k", "id * 2 AS v")
+    entry = layout.write_bucketed(df.where("k < 10"), "k", 4, (), "rows", "pk", fmt="csv")
+    layout.append_batch(entry, df.where("k >= 10"))
+    assert sorted(r.v for r in entry.read(spark).collect()) == [2 * k for k in range(20)]
+
+
+def test_a_replayed_batch_replaces_its_first_try(spark):
+    entry = layout.hash_partition(spark.range(5).withColumnRenamed("id", "k"), "k", 4)
+    for rows in (range(5, 9), range(5, 8)):
+        layout.append_batch(entry, spark.createDataFrame([(i,) for i in rows], "k long"), batch_id=3)
+    layout.append_batch(entry, spark.createDataFrame([(i,) for i in (8, 9)], "k long"), batch_id=4)
+    assert sorted(r.k for r in entry.read(spark).collect()) == list(range(10))
+    assert layout.verify_buckets(entry, spark)
+
+
+def test_statistics_come_from_the_catalog(spark):
+    house = Warehouse.of(spark, SMALL)
+    found = layout.statistics(house.entry("ref", "lineitem"), spark)
+    assert found.rows == 6000 and abs(found.distinct["l_partkey"] - 200) < 20
+    assert 0.1 < found.share("l_shipdate", "1997-01-01", "1998-01-01") < 0.2
+    assert layout.statistics(house.entry("flat", "lineitem"), spark) is None
+
+
+def test_months_cut_the_rows_that_a_date_range_reads(spark):
+    from localfirst.workloads.baselines import PK_LAYOUT
+
+    r = tpch.Run(spark, SMALL, PK_LAYOUT)
+    year = r.during(r.t("orders", "o_orderdate"), "o_orderdate", "1997-01-01", "1998-01-01")
+    assert "PartitionFilters: [isnotnull(o_month" in year._jdf.queryExecution().toString()
+    assert year.count() == r.house.flat("orders").where("o_orderdate >= '1997-01-01' AND o_orderdate < '1998-01-01'").count()
+
+
+def test_bucket_counts_follow_the_family(spark, monkeypatch):
+    house = Warehouse(spark, SMALL)
+    monkeypatch.setattr(house, "_bytes", lambda t: {"part": 1, "partsupp": 40, "supplier": 9}[t] * layout.GIB)
+    assert (house.buckets_of("part"), house.buckets_of("partsupp"), house.buckets_of("supplier"), house.buckets_of("orders")) == (16, 16, 8, house.buckets)
+
+
+def test_only_heavy_orders_are_broadcast(spark):
+    from localfirst.workloads import techniques
+
+    r = tpch.Run(spark, MIDDLE)
+    heavy = layout.find_heavy_keys(r.t("lineitem", "l_custkey"), "l_custkey", 0.0012)
+    some = layout.of_heavy_keys(r.t("orders", "o_orderkey", "o_custkey"), "o_custkey", heavy, "l_custkey").count()
+    assert 0 < some < 0.2 * r.t("orders").count()
+    assert techniques.layout_overflow(spark, MIDDLE).agg(F.sum("n")).first()[0] == 60_000

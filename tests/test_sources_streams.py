@@ -96,3 +96,30 @@ def test_file_sink(spark, tmp_path):
     spark.range(5).write.parquet(str(tmp_path / "in"))
     ev.sink(spark.readStream.schema("id long").parquet(str(tmp_path / "in")), str(tmp_path / "out"), str(tmp_path / "cp")).awaitTermination()
     assert spark.read.parquet(str(tmp_path / "out")).count() == 5
+
+
+def test_fragment_stream_reads_a_layout_by_bucket(spark):
+    """The data source and the file function over a layout's own files."""
+    from folders import SMALL
+
+    house = layout.Warehouse.of(spark, SMALL)
+    entry = house.entry("ref", "orders")
+    spark.dataSource.register(udf.LocalFragmentSource)
+    df = spark.read.format("localfragment").schema("o_orderkey BIGINT, o_custkey BIGINT").option("path", entry.path).load()
+    assert sorted(df.collect()) == sorted(house.flat("orders").select("o_orderkey", "o_custkey").collect())
+    per = df.select(F.spark_partition_id().alias("p"), F.expr(f"pmod(hash(o_custkey), {entry.buckets})").alias("b")).distinct()
+    assert per.count() == entry.buckets
+    udf.register_files(spark, entry)
+    assert spark.sql(f"SELECT sum(rows) FROM chunk_files(0, {entry.buckets})").first()[0] == 1500
+
+
+def test_replayed_micro_batch(spark, tmp_path):
+    """A batch that a restarted query runs again isn't in the table twice."""
+    import shutil
+
+    entry = layout.hash_partition(spark.createDataFrame([(0,)], "k long"), "k", 4)
+    spark.createDataFrame([(i,) for i in range(1, 6)], "k long").write.parquet(str(tmp_path / "in"))
+    for _ in range(2):  # without its checkpoint the query numbers its batches anew
+        ev.append_layout(spark.readStream.schema("k long").parquet(str(tmp_path / "in")), entry, None, None, None, str(tmp_path / "cp")).awaitTermination()
+        shutil.rmtree(tmp_path / "cp")
+    assert sorted(r.k for r in entry.read(spark).collect()) == list(range(6))

@@ -236,3 +236,62 @@ def test_stage_shape(spark, name):
     found = metrics.exchange_count(node)
     assert (found["hash"], found["broadcast"], metrics.join_locality(node)["moved"]) == SHAPES[name]
     assert metrics.columns_read(node) < 20
+
+
+def test_a_dictionary_of_any_size_is_whole(spark, monkeypatch):
+    """Beyond a literal map the whole dictionary is joined, broadcast or dealt out."""
+    from localfirst.operators import side, sizes
+
+    names = spark.range(1_000_001).selectExpr("id", "concat('n', id) AS name")
+    ids = spark.createDataFrame([(0,), (5,), (1_000_000,), (None,)], "k long")
+    want = {0: "n0", 5: "n5", 1_000_000: "n1000000", None: None}
+    assert {r.k: r.name for r in side.decorate(ids, "k", names, "id", "name", "name", drop_id=False).collect()} == want
+    monkeypatch.setattr(side, "fits", lambda df: False)
+    dealt = side.decorate(ids, "k", names, "id", "name", "name", drop_id=False)
+    assert {r.k: r.name for r in dealt.collect()} == want and "SortMergeJoin" in dealt._jdf.queryExecution().toString()
+    assert sizes.fits(spark.range(10))
+
+
+def test_wide_rows_dont_fit(spark):
+    from localfirst.operators import sizes
+
+    wide = spark.range(100).selectExpr("id", "repeat('x', 100000) AS t")
+    assert sizes.measured(wide.repartition(2)) == (100, 100 * (100_000 + 36))
+    estimate = sizes.estimated_bytes(wide)
+    assert estimate < 10_000_000  # the optimizer takes 20 bytes for a text
+    assert not sizes.fits(wide.select("t"), most_bytes=1_000)
+
+
+def test_large_tables_are_not_read_for_a_key_list(spark, monkeypatch):
+    from localfirst.operators import side
+
+    monkeypatch.setattr(side, "LOOKUP_BYTES", 100)
+    with pytest.raises(side.TooManyKeys, match="too large"):
+        side.lookup_keys(spark.range(1000), "id", "id < 3")
+
+
+def test_orders_are_fused_only_with_a_bound(spark):
+    df = spark.range(50).selectExpr("id % 7 AS k").groupBy("k").count()
+    moved = lambda at_most: metrics.exchange_count(metrics.planned(topn.fused_order_by(df, [F.col("k")], at_most)))["range"]
+    assert (moved(7), moved(None), moved(topn.SINGLE_ROWS + 1)) == (0, 1, 1)
+    assert [r.k for r in topn.fused_order_by(df, [F.col("k")], 7).collect()] == list(range(7))
+
+
+def test_a_separate_sort_is_a_step_of_its_own(spark):
+    out = topn.top_n(spark.range(100), [F.desc("id")], 3, fold=False)
+    assert [r.id for r in out.collect()] == [99, 98, 97] and "Window" not in out._jdf.queryExecution().toString()
+
+
+def test_no_aggregation_rule_scans_at_plan_time(spark, monkeypatch):
+    """The distinct-count rule answers from the catalog."""
+    from localfirst.operators import layout
+    from localfirst.workloads import preagg
+
+    def refuse(*_, **__):
+        raise AssertionError("scanned")
+
+    tpch.Run(spark, MIDDLE).t("lineitem")
+    monkeypatch.setattr(aggs, "ndv", refuse)
+    monkeypatch.setattr(layout, "ndv", refuse)
+    assert preagg.flag_brand_revenue(spark, MIDDLE).count() == 75 and preagg.day_nation_quantity(spark, MIDDLE).count()
+    tpch.run("q14", spark, MIDDLE).collect()
