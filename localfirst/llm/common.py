@@ -21,13 +21,17 @@ WORD_PATTERN = r"[^\x20\x09-\x0D]+"
 _LOCAL: dict[str, str] = {}
 _SHIPPED: set[str] = set()
 _PATHS: dict[str, list[str]] = {}
+_TABLES: dict[str, list[str]] = {}
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``; a temporary one only where that is unset."""
+    """The folder that driver and executors share: ``spark.checkpoint.dir``; a temporary one only where that is unset, and
+    never on a cluster, whose machines don't share it."""
     named = spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if named:
         return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir has to name a folder that driver and executors share")
     app = spark.sparkContext.applicationId
     if app not in _LOCAL:
         _LOCAL[app] = tempfile.mkdtemp(prefix="localfirst-")
@@ -41,8 +45,15 @@ def fresh_path(spark: SparkSession, tag: str) -> str:
     return path
 
 
+def keep_table(spark: SparkSession, name: str) -> None:
+    """Note a catalog table of this application for ``clear_workspace``."""
+    _TABLES.setdefault(spark.sparkContext.applicationId, []).append(name)
+
+
 def clear_workspace(spark: SparkSession) -> int:
     """Delete the working files of this application, once no result that reads them is needed. Returns their number."""
+    for table in _TABLES.pop(spark.sparkContext.applicationId, []):
+        spark.sql(f"DROP TABLE IF EXISTS {table}")
     paths = _PATHS.pop(spark.sparkContext.applicationId, [])
     for p in paths:
         at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(p)
@@ -50,10 +61,10 @@ def clear_workspace(spark: SparkSession) -> int:
     return len(paths)
 
 
-def materialize(df: DataFrame, tag: str) -> DataFrame:
+def materialize(df: DataFrame, tag: str, codec: str | None = None) -> DataFrame:
     """Write ``df`` once as Parquet in the shared folder and read it back: lineage ends there, lost executors don't matter."""
     path = fresh_path(df.sparkSession, tag)
-    df.write.parquet(path)
+    df.write.parquet(path, compression=codec)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
@@ -140,3 +151,36 @@ def tidy(owner: str, run: Callable) -> Callable:
             give_back()
 
     return wrapped
+
+
+def by_key(batches, keys: int):
+    """(key, rows as tuples of the other columns) of batches that are sorted by their first ``keys`` columns."""
+    key, held = None, []
+    for b in batches:
+        rows = zip(*(c.to_pylist() for c in b.columns), strict=True)
+        for r in rows:
+            if r[:keys] != key:
+                if held:
+                    yield key, held
+                key, held = r[:keys], []
+            held.append(r[keys:])
+    if held:
+        yield key, held
+
+
+def record_batches(rows, kinds: dict, size: int = 2_000):
+    """Record batches of at most ``size`` rows from an iterator of tuples."""
+    import pyarrow as pa
+
+    held = []
+
+    def batch():
+        columns = list(zip(*held, strict=True)) or [[]] * len(kinds)
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds.values(), strict=True)], list(kinds))
+
+    for r in rows:
+        held.append(r)
+        if len(held) == size:
+            yield batch()
+            held = []
+    yield batch()
