@@ -2,9 +2,10 @@
 
 Long line keys are hashed to 128 bits, range-partitioned by hash and sorted by document (largest first) and position
 within it; a window streams over each hash, the first document keeps its lines and, where enough documents hold the
-key, the later ones drop theirs. The result is a compressed drop bitmap per document (64-bit words, empty words left
-out), never text. A key with more than 1/1000 of all long lines would fill one range; there are at most 1000 of
-those, found by a sample that only steers the routing, and they are counted by partial aggregation instead.
+key, the later ones drop theirs. The result is a compressed bitmap per document, never text: the keep bitmap's
+complement, in 64-bit words, of which those without a dropped line are left out, so a document that keeps all has none.
+A key with more than 1/1000 of all long lines, or more than a partition's share, would fill one range; there are no more of those than
+shares, found by a sample that only steers the routing, and they are counted by partial aggregation instead.
 
 Defined cases: null or empty text is one empty line; a null doc_id ranks below all and counts as one document; rows
 that share a doc_id are one document when counting, while each row (doc_id and text) has its own bitmap; repeated
@@ -34,19 +35,18 @@ def occurrences(docs: DataFrame, min_chars: int = 40) -> DataFrame:
     return keyed.select(F.xxhash64("k").alias("h1"), F.xxhash64(F.lit(1), F.col("k")).alias("h2"), "doc_id", "text_key", "pos")
 
 
-def hot_keys(occ: DataFrame, rows: int) -> DataFrame:
-    """Keys that seem to hold over 1/1000 of the rows; at most 2 * HOT_KEYS. Routing only: no result depends on it."""
-    share = min(1.0, 400_000 / max(rows, 1))
-    least = max(4096, rows // HOT_KEYS) * share
-    return occ.sample(share, seed=7).groupBy(*KEY).agg(F.count("*").alias("n")).where(F.col("n") >= max(least, 8)).orderBy(F.desc("n"), *KEY).limit(2 * HOT_KEYS).select(*KEY)
+def hot_keys(occ: DataFrame, rows: int, shares: int = HOT_KEYS) -> DataFrame:
+    """Keys that seem to hold over 1 / ``shares`` of the rows; at most 2 * shares. Routing only: no result depends on it."""
+    share = min(1.0, 400 * shares / max(rows, 1))
+    least = max(4096, rows // shares) * share
+    return occ.sample(share, seed=7).groupBy(*KEY).agg(F.count("*").alias("n")).where(F.col("n") >= max(least, 8)).orderBy(F.desc("n"), *KEY).limit(2 * shares).select(*KEY)
 
 
 def dropped_lines(occ: DataFrame, min_docs: int = 5) -> DataFrame:
     """doc_id, text_key, pos of every line that goes."""
     rows = occ.count()
-    hot = materialize(hot_keys(occ, rows).coalesce(1), "line-hot")
-    spark = occ.sparkSession
-    partitions = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    partitions = int(occ.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    hot = materialize(hot_keys(occ, rows, max(HOT_KEYS, partitions)).coalesce(1), "line-hot")  # a key larger than a partition is hot
 
     cold = occ.join(F.broadcast(hot), KEY, "left_anti").repartitionByRange(partitions, *KEY)
     cold = cold.sortWithinPartitions(*KEY, F.col("doc_id").desc_nulls_last(), "pos")  # the windows below find it sorted
