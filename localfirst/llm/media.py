@@ -1,8 +1,9 @@
 """ISO base media containers: a writer and a prober that reads tables, not payloads.
 
 ``probe`` walks nested boxes (32-bit, 64-bit and to-the-end sizes), decodes each track's sample tables (stsd, stts,
-stsz, stsc, stco/co64, stss) and returns codec, duration and the byte range of every keyframe. ``wrap`` stores bytes
-losslessly as a video track of raw 8-bit grey frames of 64 samples each, one keyframe in ``KEY_EVERY``.
+stsz, stsc, stco/co64, stss; in fragmented files trex, tfhd and trun) and returns codec, duration and the byte range of
+every keyframe. ``wrap`` stores bytes losslessly as a video track of raw 8-bit grey frames of 64 samples each, one keyframe in
+``KEY_EVERY``. ``containers`` gives the stored files themselves, ``text_media`` what the tables of each say.
 
 Defined cases: null content is empty; bytes that are no container, or break off, give a probe with an error text and
 no tracks, never an exception; empty text is one frame of zeros; equal texts give equal rows; other columns are
@@ -21,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from localfirst.llm.common import ship_package, tidy
+from localfirst.llm.common import record_batches, ship_package, tidy
 
 FRAME = 64
 KEY_EVERY = 16
@@ -104,6 +105,11 @@ class Track:
     offsets: np.ndarray = field(default_factory=lambda: np.zeros(0, np.int64))
     sizes: np.ndarray = field(default_factory=lambda: np.zeros(0, np.int64))
     keys: np.ndarray = field(default_factory=lambda: np.zeros(0, np.int64))
+    number: int = 0
+
+    @property
+    def seconds(self) -> float:
+        return self.duration / self.timescale if self.timescale else 0.0
 
     @property
     def ranges(self) -> list[tuple[int, int]]:
@@ -162,9 +168,75 @@ def _sample_tables(data: bytes, found: dict[bytes, tuple[int, int]], track: Trac
         raise ValueError("a keyframe is no sample")
 
 
+NOT_SYNC = 0x10000  # flag of samples that are no keyframes
+
+
+def _track_fragment(data: bytes, start: int, end: int, moof: int, defaults: dict[int, tuple[int, int, int]], tracks: list[Track]) -> None:
+    """Samples of one track in one fragment, appended to the track."""
+    head, runs = None, []
+    for kind, a, b in boxes(data, start, end):
+        if kind == b"tfhd":
+            head = (a, b)
+        elif kind == b"trun":
+            runs.append((a, b))
+    if head is None:
+        raise ValueError("a track fragment without a header")
+    a, b = head
+    flags, number = struct.unpack_from(">II", data, a)
+    flags &= 0xFFFFFF
+    track = next((t for t in tracks if t.number == number), None)
+    if track is None:
+        raise ValueError("a fragment of an unknown track")
+    duration, size, sample = defaults.get(number, (0, 0, 0))
+    a += 8
+    base = moof
+    if flags & 0x1:
+        (base,) = struct.unpack_from(">Q", data, a)
+        a += 8
+    a += 4 * bool(flags & 0x2)
+    if flags & 0x8:
+        (duration,) = struct.unpack_from(">I", data, a)
+        a += 4
+    if flags & 0x10:
+        (size,) = struct.unpack_from(">I", data, a)
+        a += 4
+    if flags & 0x20:
+        (sample,) = struct.unpack_from(">I", data, a)
+    at = base
+    for a, b in runs:
+        flags, n = struct.unpack_from(">II", data, a)
+        flags, a = flags & 0xFFFFFF, a + 8
+        if flags & 0x1:
+            at = base + struct.unpack_from(">i", data, a)[0]
+            a += 4
+        first = None
+        if flags & 0x4:
+            (first,) = struct.unpack_from(">I", data, a)
+            a += 4
+        fields = [f for f in (0x100, 0x200, 0x400, 0x800) if flags & f]
+        if not fields and n and (size and n * size > len(data) or not size and n > len(data)):
+            raise ValueError("more samples than bytes")
+        rows = _u4(data, a, b, n * len(fields)).reshape(n, len(fields)) if fields else np.zeros((n, 0), np.int64)
+        column = lambda f, other: rows[:, fields.index(f)] if f in fields else np.full(n, other, np.int64)  # noqa: B023, E731
+        sizes, marks = column(0x200, size), column(0x400, sample)
+        if first is not None and n:
+            marks = marks.copy()
+            marks[0] = first
+        offsets = at + np.cumsum(sizes) - sizes
+        if n and (offsets[0] < 0 or offsets[-1] + sizes[-1] > len(data)):
+            raise ValueError("a sample lies outside the file")
+        have = len(track.sizes)
+        track.offsets, track.sizes = np.concatenate([track.offsets, offsets]), np.concatenate([track.sizes, sizes])
+        track.keys = np.concatenate([track.keys, have + np.flatnonzero((marks & NOT_SYNC) == 0)])
+        track.duration += int(column(0x100, duration).sum())
+        at += int(sizes.sum())
+
+
 def probe(data: bytes) -> list[Track]:
     """The tracks of a container; ValueError or struct.error if it is broken."""
     tracks: list[Track] = []
+    defaults: dict[int, tuple[int, int, int]] = {}
+    fragments: list[tuple[int, int]] = []
 
     def walk(start: int, end: int, track: Track | None, depth: int) -> None:
         found: dict[bytes, tuple[int, int]] = {}
@@ -176,14 +248,26 @@ def probe(data: bytes) -> list[Track]:
             elif kind == b"mdhd" and track is not None:
                 at = a + (20 if data[a] else 12)
                 (track.timescale,) = struct.unpack_from(">I", data, at)
+            elif kind == b"tkhd" and track is not None:
+                (track.number,) = struct.unpack_from(">I", data, a + (20 if data[a] else 12))
             elif kind == b"hdlr" and track is not None:
                 track.handler = data[a + 8 : a + 12].decode("latin-1")
+            elif kind == b"trex":
+                number, _, *rest = struct.unpack_from(">5I", data, a + 4)
+                defaults[number] = tuple(rest)
+            elif kind == b"moof":
+                fragments.append((a, b))
             else:
                 found[kind] = (a, b)
         if track is not None and b"stsz" in found:
             _sample_tables(data, found, track)
 
     walk(0, len(data), None, 0)
+    for a, b in fragments:
+        head = a - (8 if data[a - 4 : a] == b"moof" else 16)  # offsets count from the box's first byte
+        for kind, x, y in boxes(data, a, b):
+            if kind == b"traf":
+                _track_fragment(data, x, y, head, defaults, tracks)
     return tracks
 
 
@@ -199,45 +283,74 @@ def samples(data: bytes, track: Track) -> bytes:
 
 def feature(track: Track) -> str:
     ranges = np.stack([track.offsets[track.keys], track.sizes[track.keys]], 1) if len(track.keys) else np.zeros((0, 2))
-    seconds = track.duration / track.timescale if track.timescale else 0.0
-    return f"codec={track.codec.strip()};handler={track.handler};seconds={seconds:.2f};samples={len(track.sizes)};keyframes={len(track.keys)};keyframe_crc32={zlib.crc32(ranges.astype('>i8').tobytes())}"
+    return f"codec={track.codec.strip()};handler={track.handler};seconds={track.seconds:.2f};samples={len(track.sizes)};keyframes={len(track.keys)};keyframe_crc32={zlib.crc32(ranges.astype('>i8').tobytes())}"
 
 
-_SCHEMA = "doc_id BIGINT, n_bytes BIGINT, payload_bytes BIGINT, payload_sha256 STRING, tail_crc32 BIGINT, media_bytes BIGINT, media_sha256 STRING, feature STRING"
+_N, _S = pa.int64(), pa.string()
+_RANGES = pa.list_(pa.struct([("start", _N), ("end", _N)]))
+_MEDIA = {"doc_id": _N, "n_bytes": _N, "payload_bytes": _N, "payload_sha256": _S, "tail_crc32": _N, "media_bytes": _N, "media_sha256": _S, "feature": _S, "codec": _S, "seconds": pa.float64(), "keyframes": _RANGES}
+_MEDIA_DDL = "doc_id BIGINT, n_bytes BIGINT, payload_bytes BIGINT, payload_sha256 STRING, tail_crc32 BIGINT, media_bytes BIGINT, media_sha256 STRING, feature STRING, codec STRING, seconds DOUBLE, keyframes ARRAY<STRUCT<start: BIGINT, end: BIGINT>>"
 
 
-def text_media(docs: DataFrame) -> DataFrame:
-    """Store every text as a container, read it back by its tables, and report both."""
+def stored_text(text: str | None) -> tuple[int, bytes]:
+    """Bytes of the text, and the container that holds them padded to whole frames."""
+    raw = (text or "").encode()
+    return len(raw), wrap(raw + bytes(max(FRAME, -(-len(raw) // FRAME) * FRAME) - len(raw)))
+
+
+def _ranges(track: Track) -> list[dict]:
+    return [{"start": a, "end": b} for a, b in track.ranges]
+
+
+def containers(docs: DataFrame) -> DataFrame:
+    """doc_id, n_bytes, content: the container file of every text, to be written or probed."""
     ship_package(docs.sparkSession)
 
+    def stored(batches):
+        for b in batches:
+            for doc, text in zip(b.column(0).to_pylist(), b.column(1), strict=True):
+                yield doc, *stored_text(text.as_py())
+
     def run(batches):
+        yield from record_batches(stored(batches), {"doc_id": _N, "n_bytes": _N, "content": pa.binary()}, 200)
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).mapInArrow(tidy("media", run), "doc_id BIGINT, n_bytes BIGINT, content BINARY")
+
+
+def text_media(docs: DataFrame) -> DataFrame:
+    """Store every text as a container, read it back by its tables, and report both; ``keyframes`` are byte ranges of the container."""
+    ship_package(docs.sparkSession)
+
+    def told(batches):
         for b in batches:
-            out = []
             for doc, text in zip(b.column(0).to_pylist(), b.column(1), strict=True):
-                raw = (text.as_py() or "").encode()
-                stored = wrap(raw + bytes(max(FRAME, -(-len(raw) // FRAME) * FRAME) - len(raw)))
+                n, stored = stored_text(text.as_py())
                 (track,) = probe(stored)
                 back = samples(stored, track)
-                out.append((doc, len(raw), len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-FRAME:]), len(stored), hashlib.sha256(stored).hexdigest(), feature(track)))
-            columns = list(zip(*out, strict=True)) or [[]] * 8
-            n, s = pa.int64(), pa.string()
-            names = ["doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"]
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, [n, n, n, s, n, n, s, s], strict=True)], names)
+                yield doc, n, len(back), hashlib.sha256(back).hexdigest(), zlib.crc32(back[-FRAME:]), len(stored), hashlib.sha256(stored).hexdigest(), feature(track), track.codec.strip(), track.seconds, _ranges(track)
+
+    def run(batches):
+        yield from record_batches(told(batches), _MEDIA)
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).mapInArrow(tidy("media", run), _SCHEMA)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).mapInArrow(tidy("media", run), _MEDIA_DDL)
 
 
 _TRACK = "array<struct<codec:string,handler:string,seconds:double,samples:bigint,keyframes:array<struct<start:bigint,end:bigint>>>>"
+_PROBED = pa.struct([("tracks", pa.list_(pa.struct([("codec", _S), ("handler", _S), ("seconds", pa.float64()), ("samples", _N), ("keyframes", _RANGES)]))), ("error", _S)])
+
+
+def _told(data: bytes | None) -> dict:
+    try:
+        return {"tracks": [{"codec": t.codec, "handler": t.handler, "seconds": t.seconds, "samples": len(t.sizes), "keyframes": _ranges(t)} for t in probe(data or b"")], "error": None}
+    except (ValueError, struct.error, IndexError, OverflowError) as e:
+        return {"tracks": [], "error": str(e) or type(e).__name__}
 
 
 def probe_column(content: str = "content"):
     """A column expression: struct<tracks, error> of a binary column, e.g. that of ``spark.read.format("binaryFile")``."""
 
-    @F.udf(f"struct<tracks:{_TRACK},error:string>")
-    def probed(data):
-        try:
-            return [(t.codec, t.handler, t.duration / t.timescale if t.timescale else 0.0, len(t.sizes), t.ranges) for t in probe(bytes(data or b""))], None
-        except (ValueError, struct.error, IndexError) as e:
-            return [], str(e) or type(e).__name__
+    @F.arrow_udf(f"struct<tracks:{_TRACK},error:string>")
+    def probed(data: pa.Array) -> pa.Array:
+        return pa.array([_told(x.as_py()) for x in data], _PROBED)
 
     return probed(content)
