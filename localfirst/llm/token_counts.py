@@ -5,19 +5,24 @@ spans) under a tree of sums: characters and tokens. An edit finds its segments b
 re-encodes only the segments it touches plus neighbours as far as the nearest white space, and updates the sums on
 the paths above. The result equals a count of the whole edited text.
 
-Defined cases: null text is empty; overlapping or unordered edits are refused; an edit may insert, replace or delete;
-repeated rows each have their row; an empty table gives no rows; other columns are not read.
+``keep`` makes the table of kept trees: per document its text and, per segment, characters and tokens; the sums above follow from
+these without encoding. ``edit`` applies edits to such a table and returns one of the same form, so a document is encoded
+once, and later rounds of edits encode what they touch. ``edited_counts`` is one round of each.
+
+Defined cases: null text is empty; overlapping or unordered edits are refused; an edit may insert, replace or delete; null
+edits are none; repeated rows each have their row; an empty table gives no rows; other columns are not read.
 """
 
 from __future__ import annotations
 
+import itertools
 import re
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from localfirst.llm.common import ship_package, tidy
+from localfirst.llm.common import materialize, record_batches, ship_package, tidy
 from localfirst.llm.tokens import encoder, vocabulary_path
 
 SEGMENT_CHARS = 400
@@ -26,7 +31,11 @@ _SPACE = re.compile(r"[ \t\n\r]")  # white space to every reading of the pattern
 #: what the query masks: e-mail addresses, IPv4 addresses, digit runs of card or account length
 MASKS = re.compile(r"(?P<mail>[A-Za-z0-9._%+-]{1,64}@[A-Za-z0-9-]{1,63}(?:\.[A-Za-z0-9-]{1,63}){1,8})|(?P<ip>\b(?:[0-9]{1,3}\.){3}[0-9]{1,3}\b)|(?P<number>[0-9]{10,19})")
 PLACEHOLDER = {"mail": "[mail]", "ip": "[address]", "number": "[number]"}
-_SCHEMA = "doc_id BIGINT, n_tokens BIGINT, n_edits BIGINT, n_tokens_after BIGINT, n_reencoded BIGINT, n_chars_after BIGINT"
+_N = pa.int64()
+_KEPT = {"doc_id": _N, "text": pa.string(), "chars": pa.list_(pa.int32()), "tokens": pa.list_(pa.int32())}
+_KEPT_DDL = "doc_id BIGINT, text STRING, chars ARRAY<INT>, tokens ARRAY<INT>"
+_COUNTS = {"n_tokens": _N, "n_edits": _N, "n_tokens_after": _N, "n_reencoded": _N, "n_chars_after": _N}
+_COUNTS_DDL = "n_tokens BIGINT, n_edits BIGINT, n_tokens_after BIGINT, n_reencoded BIGINT, n_chars_after BIGINT"
 
 
 def segments(text: str, size: int = SEGMENT_CHARS) -> list[str]:
@@ -47,6 +56,23 @@ class CountTree:
         self.count, self.size, self.reencoded = count, size, 0
         self._build(segments(text, size), None)
 
+    @classmethod
+    def kept(cls, text: str, chars: list[int], tokens: list[int], count, size: int = SEGMENT_CHARS) -> CountTree:
+        """The tree of a document whose segments are known: nothing is encoded."""
+        if sum(chars) != len(text) or len(chars) != len(tokens):
+            raise ValueError("the segments aren't those of the text")
+        tree = cls("", count, size)
+        ends = list(itertools.accumulate(chars))
+        tree._build([text[e - n : e] for e, n in zip(ends, chars, strict=True)], list(tokens))
+        return tree
+
+    @property
+    def segments(self) -> tuple[list[int], list[int]]:
+        """Characters and tokens of each segment that isn't empty."""
+        own = slice(self.leaves, self.leaves + len(self.parts))
+        some = [(c, t) for c, t in zip(self.chars[own], self.tokens[own], strict=True) if c]
+        return [c for c, _ in some], [t for _, t in some]
+
     def _build(self, parts: list[str], tokens: list[int] | None) -> None:
         self.parts = parts
         self.leaves = 1 << max(0, len(parts) - 1).bit_length()
@@ -131,22 +157,49 @@ def apply_edits(tree: CountTree, edits: list[tuple[int, int, str]]) -> None:
         before = start
 
 
-def edited_counts(docs: DataFrame, path: str | None = None, edits=mask_edits) -> DataFrame:
-    """Per document: doc_id, n_tokens, n_edits, n_tokens_after, n_reencoded (characters encoded again), n_chars_after."""
+def keep(docs: DataFrame, path: str | None = None) -> DataFrame:
+    """doc_id, text, chars, tokens: the kept trees, as characters and tokens of each segment."""
     ship_package(docs.sparkSession)
     path = path or vocabulary_path()
 
-    def run(batches):
+    def trees(batches):
         own = encoder(path)
         for b in batches:
-            out = []
             for doc, text in zip(b.column(0).to_pylist(), b.column(1), strict=True):
                 text = text.as_py() or ""
-                tree = CountTree(text, own.count)
-                before, todo = tree.total, edits(text)
+                yield doc, text, *CountTree(text, own.count).segments
+
+    def run(batches):
+        yield from record_batches(trees(batches), _KEPT, 500)
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).mapInArrow(tidy("tokens", run), _KEPT_DDL)
+
+
+def edit(kept: DataFrame, edits="edits", path: str | None = None, report: bool = False) -> DataFrame:
+    """A table of kept trees after edits: a column array<struct<start, end, put>> of ``kept``, or a function of the text.
+
+    With ``report`` doc_id and the counts instead: n_tokens, n_edits, n_tokens_after, n_reencoded (characters), n_chars_after."""
+    ship_package(kept.sparkSession)
+    path = path or vocabulary_path()
+    told = not callable(edits)
+
+    def apply(batches):
+        own = encoder(path)
+        for b in batches:
+            for row in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                doc, text, chars, tokens = row[0], row[1] or "", row[2] or [], row[3] or []
+                tree = CountTree.kept(text, chars, tokens, own.count)
+                before, todo = tree.total, [(e["start"], e["end"], e["put"] or "") for e in row[4] or ()] if told else edits(text)
                 apply_edits(tree, todo)
-                out.append((doc, before, len(todo), tree.total, tree.reencoded, tree.length))
-            columns = list(zip(*out, strict=True)) or [[]] * 6
-            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], ["doc_id", "n_tokens", "n_edits", "n_tokens_after", "n_reencoded", "n_chars_after"])
+                yield (doc, before, len(todo), tree.total, tree.reencoded, tree.length) if report else (doc, tree.text(), *tree.segments)
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).mapInArrow(tidy("tokens", run), _SCHEMA)
+    def run(batches):
+        yield from record_batches(apply(batches), {"doc_id": _N} | _COUNTS if report else _KEPT, 500)
+
+    columns = ["doc_id", "text", "chars", "tokens", *([edits] if told else [])]
+    return kept.select(*columns).mapInArrow(tidy("tokens", run), f"doc_id BIGINT, {_COUNTS_DDL}" if report else _KEPT_DDL)
+
+
+def edited_counts(docs: DataFrame, path: str | None = None, edits=mask_edits) -> DataFrame:
+    """Per document: doc_id, n_tokens, n_edits, n_tokens_after, n_reencoded (characters encoded again), n_chars_after."""
+    return edit(materialize(keep(docs, path), "kept-trees", "zstd"), edits, path, report=True)
