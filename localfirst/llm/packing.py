@@ -1,9 +1,11 @@
 """Packing of documents into fixed-length training sequences: first-fit decreasing in randomised groups.
 
-Tokenisation yields only the pieces of a document (start, length, checksum), never its ids; a document longer than a
-sequence is cut into full pieces and a remainder. Pieces meet in groups of about ``docs_per_group`` random documents;
-each group is packed on its own, largest piece first into the first sequence with room, found by descending a
-tournament tree of the free space. Groups are bounded, so neither memory nor the longest task grows with the input.
+A document's ids are cut into full pieces and a remainder. A full piece fills a sequence of its own and is placed where it
+is cut. Remainders, one a document at most, meet in groups of about ``docs_per_group`` random documents; each group is
+packed on its own, largest piece first into the first sequence with room, found by descending a tournament tree of the
+free space. A group holds remainders only, so neither memory nor the longest task grows with the input or its documents.
+
+``pack`` tells where each piece lies, with its ids if asked for; ``sequences`` gives the packed sequences themselves.
 
 Defined cases: null text is empty and has the closing id alone; a null doc_id stays null; repeated rows are packed
 each; an empty table gives no rows; columns other than doc_id and text are not read.
@@ -14,18 +16,22 @@ from __future__ import annotations
 import math
 import zlib
 
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from localfirst.llm.common import materialize, ship_package, tidy
+from localfirst.llm.common import by_key, materialize, record_batches, ship_package, tidy
 from localfirst.llm.tokens import encoder, vocabulary_path
 
 SEQUENCE = 2048
 CLOSING_ID = 1
-_PIECES = "doc_id BIGINT, start BIGINT, length BIGINT, ids_crc32 BIGINT, doc_tokens BIGINT, row BIGINT"
-_PACKED = "doc_id BIGINT, start BIGINT, length BIGINT, ids_crc32 BIGINT, doc_tokens BIGINT, sequence_id BIGINT, offset BIGINT"
+PADDING_ID = 0
+_N = pa.int64()
+_CUT = {"doc_id": _N, "start": _N, "length": _N, "ids_crc32": _N, "doc_tokens": _N, "row": _N, "sequence_id": _N, "ids": pa.binary()}
+_CUT_DDL = "doc_id BIGINT, start BIGINT, length BIGINT, ids_crc32 BIGINT, doc_tokens BIGINT, row BIGINT, sequence_id BIGINT, ids BINARY"
+_PACKED = {"doc_id": _N, "start": _N, "length": _N, "ids_crc32": _N, "doc_tokens": _N, "sequence_id": _N, "offset": _N, "ids": pa.binary()}
+_PACKED_DDL = "doc_id BIGINT, start BIGINT, length BIGINT, ids_crc32 BIGINT, doc_tokens BIGINT, sequence_id BIGINT, offset BIGINT, ids BINARY"
+_FULL = 1 << 62  # numbers of the sequences that one full piece fills; those of groups lie below
 
 
 class FreeSpace:
@@ -66,39 +72,63 @@ def first_fit_decreasing(sizes: list[int], capacity: int) -> list[tuple[int, int
     return out
 
 
-def pieces(docs: DataFrame, path: str | None = None, sequence: int = SEQUENCE) -> DataFrame:
-    """doc_id, start, length, ids_crc32, doc_tokens, row (a number that tells repeated rows apart within a task)."""
+def pieces(docs: DataFrame, path: str | None = None, sequence: int = SEQUENCE, with_ids: bool = False) -> DataFrame:
+    """doc_id, start, length, ids_crc32, doc_tokens, row (a number that tells repeated rows apart), sequence_id (of full
+    pieces, null for remainders), ids (little-endian unsigned 32-bit, null unless asked for)."""
     ship_package(docs.sparkSession)
     path = path or vocabulary_path()
 
-    def cut(batches):
-        own, closing, row = encoder(path), CLOSING_ID.to_bytes(4, "little"), 0
+    def read(batches):
+        from pyspark import TaskContext
+
+        own, closing, task = encoder(path), CLOSING_ID.to_bytes(4, "little"), TaskContext.get().partitionId()
+        row, filled = task << 33, _FULL + (task << 36)
         for b in batches:
-            out: list[tuple] = []
             for doc, text in zip(b.column(0).to_pylist(), b.column(1), strict=True):
                 ids = own.id_bytes(text.as_py() or "") + closing
                 n = len(ids) // 4
                 for start in range(0, n, sequence):
                     part = ids[4 * start : 4 * (start + sequence)]
-                    out.append((doc, start, len(part) // 4, zlib.crc32(part), n, row))
+                    full = len(part) == 4 * sequence
+                    yield doc, start, len(part) // 4, zlib.crc32(part), n, row, filled if full else None, part if with_ids else None
+                    filled += full
                 row += 1
-            columns = list(zip(*out, strict=True)) or [[]] * 6
-            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "row"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).mapInArrow(tidy("tokens", cut), _PIECES)
+    def run(batches):
+        yield from record_batches(read(batches), _CUT)
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text")).mapInArrow(tidy("tokens", run), _CUT_DDL)
+
+
+def pack(docs: DataFrame, path: str | None = None, sequence: int = SEQUENCE, docs_per_group: int = 8192, with_ids: bool = False) -> DataFrame:
+    """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset, and ids if asked for."""
+    cut = materialize(pieces(docs, path, sequence, with_ids), "pieces")
+    rest = cut.where("sequence_id IS NULL")
+    groups = max(1, math.ceil(rest.count() / docs_per_group))
+    dealt = rest.select(F.pmod(F.xxhash64("doc_id", "doc_tokens", "row"), F.lit(groups)).alias("grp"), "doc_id", "row", "doc_tokens", "start", "length", "ids_crc32", "ids")
+    dealt = dealt.repartition("grp").sortWithinPartitions("grp", "doc_id", "row")
+
+    def fill(batches):
+        def placed():
+            for (grp,), rows in by_key(batches, 1):
+                where = first_fit_decreasing([r[4] for r in rows], sequence)
+                for (doc, _, tokens, start, length, crc, ids), (s, offset) in zip(rows, where, strict=True):
+                    yield doc, start, length, crc, tokens, (grp << 32) + s, offset, ids
 
+        yield from record_batches(placed(), _PACKED)
 
-def pack(docs: DataFrame, path: str | None = None, sequence: int = SEQUENCE, docs_per_group: int = 8192) -> DataFrame:
-    """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset."""
-    cut = materialize(pieces(docs, path, sequence), "pieces")
-    groups = max(1, math.ceil(cut.where("start = 0").count() / docs_per_group))
-    dealt = cut.withColumn("grp", F.pmod(F.xxhash64("doc_id", "doc_tokens", "row"), F.lit(groups)))
+    full = cut.where("sequence_id IS NOT NULL").withColumn("offset", F.lit(0).cast("long"))
+    out = full.select(*_PACKED).unionByName(dealt.mapInArrow(tidy("tokens", fill), _PACKED_DDL))
+    return out if with_ids else out.drop("ids")
 
-    def fill(key, rows: pd.DataFrame) -> pd.DataFrame:
-        rows = rows.sort_values(["doc_id", "row", "doc_tokens", "start", "ids_crc32"], kind="stable").reset_index(drop=True)
-        placed = first_fit_decreasing(rows["length"].tolist(), sequence)
-        rows["sequence_id"] = [(int(key[0]) << 32) + s for s, _ in placed]
-        rows["offset"] = [o for _, o in placed]
-        return rows[["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]].astype({"sequence_id": "int64", "offset": "int64"})
 
-    return dealt.groupBy("grp").applyInPandas(fill, _PACKED)
+def sequences(docs: DataFrame, path: str | None = None, sequence: int = SEQUENCE, docs_per_group: int = 8192) -> DataFrame:
+    """The training sequences: sequence_id, ids (``sequence`` of them, padded with PADDING_ID), n_tokens (without padding), parts
+    (doc_id, start, length, offset of each piece, in order)."""
+    packed = pack(docs, path, sequence, docs_per_group, with_ids=True)
+    # a sequence holds ``sequence`` ids at most, so its group is bounded
+    one = packed.groupBy("sequence_id").agg(F.sort_array(F.collect_list(F.struct("offset", "doc_id", "start", "length", "ids"))).alias("p"), F.sum("length").alias("n_tokens"))
+    padding = F.expr(f"repeat('{PADDING_ID.to_bytes(4, 'little').hex()}', CAST({sequence} - n_tokens AS INT))")
+    ids = F.unhex(F.concat(F.array_join(F.transform("p.ids", F.hex), ""), padding))
+    parts = F.transform("p", lambda x: F.struct(x["doc_id"].alias("doc_id"), x["start"].alias("start"), x["length"].alias("length"), x["offset"].alias("offset")))
+    return one.select("sequence_id", ids.alias("ids"), "n_tokens", parts.alias("parts"))
