@@ -16,10 +16,13 @@ _PATHS: dict[str, list[str]] = {}
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir``, which driver and executors share; a temporary folder only where it is unset."""
+    """``spark.checkpoint.dir``, which driver and executors share; a temporary folder only where it is unset, and never on a
+    cluster, whose machines don't share it."""
     named = spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if named:
         return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("spark.checkpoint.dir has to name a folder that driver and executors share")
     app = spark.sparkContext.applicationId
     if app not in _FOLDERS:
         _FOLDERS[app] = tempfile.mkdtemp(prefix="localfirst-")

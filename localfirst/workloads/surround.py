@@ -85,28 +85,17 @@ def join_then_aggregate(spark, sf_dir):
     return joins.join_then_aggregate(l, p, [("l_partkey", "p_partkey")], ["l_partkey", "l_suppkey"], [F.sum(money("l_quantity")).alias("q")], F.col("q") > 60).select("l_partkey", "l_suppkey", F.col("q").cast("double").alias("qty"))
 
 
-def _typed_join(how: str, spark, sf_dir):
-    c, o = t(spark, sf_dir, "customer").where("c_custkey % 3 = 0").select("c_custkey"), t(spark, sf_dir, "orders").where("o_orderstatus = 'F' AND o_custkey % 2 = 0").groupBy("o_custkey").agg(F.count("*").alias("n"))
-    return relational.join(c, o, [("c_custkey", "o_custkey")], how).fillna(-1)
-
-
-for _how in ("left", "right", "full", "left_semi", "left_anti"):
-    QUERIES[f"join_{_how}"] = partial(_typed_join, _how)
-    _cte = "WITH c AS (SELECT c_custkey FROM customer WHERE c_custkey % 3 = 0), o AS (SELECT o_custkey, count(*) AS n FROM orders WHERE o_orderstatus = 'F' AND o_custkey % 2 = 0 GROUP BY 1) "
-    SQL[f"join_{_how}"] = _cte + ("SELECT * FROM c " + ("SEMI" if _how == "left_semi" else "ANTI") + " JOIN o ON c_custkey = o_custkey" if _how in ("left_semi", "left_anti") else f"SELECT coalesce(c_custkey, -1) AS c_custkey, coalesce(o_custkey, -1) AS o_custkey, coalesce(n, -1) AS n FROM c {_how.upper()} JOIN o ON c_custkey = o_custkey")
-
-
 def _whole_join(how: str, spark, sf_dir):
-    """As above over the whole tables: both sides have unmatched rows by status, date and balance."""
+    """Whole tables: both sides have unmatched rows by status, date and balance."""
     c = t(spark, sf_dir, "customer").where("c_acctbal > 0").select("c_custkey")
     o = t(spark, sf_dir, "orders").where("o_orderstatus = 'F' AND o_orderdate < TIMESTAMP_NTZ '1997-01-01'").groupBy("o_custkey").agg(F.count("*").alias("n"))
     return relational.join(c, o, [("c_custkey", "o_custkey")], how).fillna(-1)
 
 
 for _how in ("left", "right", "full", "left_semi", "left_anti"):
-    QUERIES[f"join_whole_{_how}"] = partial(_whole_join, _how)
+    QUERIES[f"join_{_how}"] = QUERIES[f"join_whole_{_how}"] = partial(_whole_join, _how)
     _cte = "WITH c AS (SELECT c_custkey FROM customer WHERE c_acctbal > 0), o AS (SELECT o_custkey, count(*) AS n FROM orders WHERE o_orderstatus = 'F' AND o_orderdate < TIMESTAMP '1997-01-01' GROUP BY 1) "
-    SQL[f"join_whole_{_how}"] = _cte + ("SELECT * FROM c " + ("SEMI" if _how == "left_semi" else "ANTI") + " JOIN o ON c_custkey = o_custkey" if _how in ("left_semi", "left_anti") else f"SELECT coalesce(c_custkey, -1) AS c_custkey, coalesce(o_custkey, -1) AS o_custkey, coalesce(n, -1) AS n FROM c {_how.upper()} JOIN o ON c_custkey = o_custkey")
+    SQL[f"join_{_how}"] = SQL[f"join_whole_{_how}"] = _cte + ("SELECT * FROM c " + ("SEMI" if _how == "left_semi" else "ANTI") + " JOIN o ON c_custkey = o_custkey" if _how in ("left_semi", "left_anti") else f"SELECT coalesce(c_custkey, -1) AS c_custkey, coalesce(o_custkey, -1) AS o_custkey, coalesce(n, -1) AS n FROM c {_how.upper()} JOIN o ON c_custkey = o_custkey")
 
 
 @query("SELECT n_name, r_name FROM nation CROSS JOIN region")
@@ -296,6 +285,13 @@ def fn_arrays(spark, sf_dir):
     return t(spark, sf_dir, "embeddings").select("vec_id", F.size("embedding").cast("bigint").alias("n"), F.element_at("embedding", 1).cast("double").alias("first"), (F.array_max("embedding") == F.sort_array("embedding", False)[0]).alias("same"))
 
 
+@query("SELECT vec_id, CAST(list_aggregate(list_transform(embedding, lambda x: x::DOUBLE * x::DOUBLE), 'sum') AS DOUBLE) > 0 AS positive, abs(sqrt(list_aggregate(list_transform(embedding, lambda x: x::DOUBLE * x::DOUBLE), 'sum')) - 1) < 1e-3 AS unit, len(embedding) AS n FROM embeddings")
+def fn_vectors(spark, sf_dir):
+    """Dot product with itself and norm."""
+    v = F.col("embedding")
+    return t(spark, sf_dir, "embeddings").select("vec_id", (scalars.dot(v, v) > 0).alias("positive"), (F.abs(scalars.norm(v) - 1) < 1e-3).alias("unit"), F.size(v).cast("bigint").alias("n"))
+
+
 # ---- streams: each query drains the files that are there
 
 
@@ -343,3 +339,14 @@ def stream_stateful_topn(spark, sf_dir):
     e = ev.read_events(spark, _batch_dir(spark, sf_dir))
     out = _drained(ev.stateful_topn(e, "user_id", "value", 3), "update")
     return out.groupBy("user_id").agg(F.max(F.col("top")[0]).alias("top1"))
+
+
+@query("SELECT user_id, len(list_sort(list(value), 'DESC')[1:3]) AS n, list_sort(list(value), 'DESC')[1] AS a, coalesce(list_sort(list(value), 'DESC')[2], -1) AS b, coalesce(list_sort(list(value), 'DESC')[3], -1) AS c FROM events WHERE value IS NOT NULL GROUP BY 1")
+def stream_stateful_top3(spark, sf_dir):
+    """All three values that the state holds, behind the last file."""
+    e = ev.read_events(spark, _batch_dir(spark, sf_dir))
+    out = _drained(ev.stateful_topn(e, "user_id", "value", 3), "update")
+    # values only grow, so the largest list of a user is its last
+    last = out.groupBy("user_id").agg(F.max("top").alias("top"))
+    at = lambda k: F.coalesce(F.get("top", F.lit(k)), F.lit(-1.0))
+    return last.select("user_id", F.size("top").cast("bigint").alias("n"), at(0).alias("a"), at(1).alias("b"), at(2).alias("c"))

@@ -53,7 +53,7 @@ class Run:
         if not self.p.step_writes:
             return df
         path = fresh_path(self.s, "step")
-        df.write.parquet(path)
+        df.write.parquet(path, compression="snappy")  # what passes between statements is compressed
         return self.s.read.schema(df.schema).parquet(path)
 
     def _plain(self, l, r, on, how):
