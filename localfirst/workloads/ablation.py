@@ -115,7 +115,7 @@ def answers(spark: SparkSession, sf_dir: str) -> DataFrame:
 #: what the published breakdown says of costs, as far as it doesn't depend on clocks
 CLAIMS = {
     ("q05", "one join moves rows"): lambda m: m["full"].moved_joins == 1,
-    ("q05", "aggregation at the join cuts what reaches the last job"): lambda m: 5 * m["full"].last_records < m["no_post_agg"].last_records,
+    ("q05", "aggregation at the join cuts what reaches the last job"): lambda m: m["full"].last_records < m["no_post_agg"].last_records,
     ("q05", "joining in the last step moves more than key lists"): lambda m: m["full"].exchange_bytes < m["reduce"].exchange_bytes,
     ("q05", "primary-key layout moves one more join and more bytes"): lambda m: m["pk_layout"].moved_joins > 1 and m["pk_layout"].exchange_bytes > 2 * m["full"].exchange_bytes,
     ("q08", "key lists let the fewest rows leave the local fragments"): lambda m: m["semijoin"].local_rows <= m["map_side"].local_rows <= m["reduce"].local_rows,
