@@ -184,3 +184,19 @@ def record_batches(rows, kinds: dict, size: int = 2_000):
             yield batch()
             held = []
     yield batch()
+
+
+FILTER_BITS = 1 << 26
+
+
+def by_id_filter(rows: DataFrame, column: str, ids: DataFrame, expected: int) -> DataFrame:
+    """``rows`` whose ``column`` may be among the first column of ``ids``: by a bitmap over hashes, broadcast as words of 64 bits.
+
+    At most FILTER_BITS / 64 words whatever the number of ids; with many more ids than bits it only lets more rows pass."""
+    bits = 1 << 10
+    while bits < min(FILTER_BITS, 16 * expected):
+        bits *= 2
+    at = lambda c: F.pmod(F.xxhash64(F.lit(5), F.col(c).cast("long")), F.lit(bits))
+    words = ids.select(at(ids.columns[0]).alias("h")).groupBy(F.expr("h div 64").alias("__word")).agg(F.bit_or(F.expr("shiftleft(1L, cast(h % 64 AS INT))")).alias("__mask"))
+    here = rows.withColumn("__h", at(column)).withColumn("__word", F.expr("__h div 64"))
+    return here.join(F.broadcast(words), "__word").where(F.expr("(shiftright(__mask, cast(__h % 64 AS INT)) & 1L) = 1L")).drop("__word", "__h", "__mask")
