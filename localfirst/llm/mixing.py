@@ -15,12 +15,11 @@ last; ties of key are broken by doc_id, then text; repeated rows count each; an
 from __future__ import annotations
 
 import math
-import re
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from localfirst.llm.common import WORD_PATTERN, free_prefix, materialize, text_of, word_count
+from localfirst.llm.common import free_prefix, materialize, text_of, word_count
 
 CYCLE = (5.0, 2.0, 1.0)
 MAX_EPOCHS = 3
@@ -50,12 +49,20 @@ def quality_weight(text: Column) -> Column:
     return F.when(F.length(text) == 0, F.lit(1.0)).otherwise(1.0 - 0.5 * odd / F.length(text))
 
 
+def _key(seed: int, tie: Column, quality: Column) -> Column:
+    u = (F.pmod(F.xxhash64(F.lit(seed), F.col("doc_id").cast("long"), tie), F.lit(1 << 52)) + 0.5) / float(1 << 52)
+    return -F.log(u) / quality
+
+
+def _bin(key: Column, bins: Column) -> Column:
+    return F.floor(bins * (1.0 - F.exp(-key))).cast("long")
+
+
 def keyed(docs: DataFrame, seed: int = 17, quality: Column | None = None) -> DataFrame:
     """Adds __size, __key and __tie; row-local, so every later use of it agrees."""
     quality = quality_weight(text_of()) if quality is None else F.greatest(F.lit(0.5), F.least(F.lit(1.0), quality))
     tie = F.xxhash64(text_of())
-    u = (F.pmod(F.xxhash64(F.lit(seed), F.col("doc_id").cast("long"), tie), F.lit(1 << 52)) + 0.5) / float(1 << 52)
-    return docs.withColumns({"__size": word_count(text_of()), "__key": -F.log(u) / quality, "__tie": tie})
+    return docs.withColumns({"__size": word_count(text_of()), "__key": _key(seed, tie, quality), "__tie": tie})
 
 
 def _cuts(base: DataFrame, cycle, total, max_epochs, max_sources: int) -> tuple[DataFrame, int]:
@@ -72,20 +79,23 @@ def _cuts(base: DataFrame, cycle, total, max_epochs, max_sources: int) -> tuple[
     return base.sparkSession.createDataFrame(rows, _CUT), sum(r["n"] for r in per)
 
 
-def take(base: DataFrame, cycle=CYCLE, total: float | None = None, max_epochs: int = MAX_EPOCHS, max_sources: int = 100_000, docs_per_bin: int = 5_000) -> DataFrame:
-    """``base``: doc_id, source, __size, __key, __tie (materialised). Adds source_size, target and taken."""
+def _last_cuts(base: DataFrame, cycle=CYCLE, total: float | None = None, max_epochs: int = MAX_EPOCHS, max_sources: int = 100_000, docs_per_bin: int = 5_000) -> DataFrame:
+    """Per source its size, target, epochs, rest, the number of bins, and the bin in which its rest ends with what lies before."""
     cuts, n = _cuts(base, cycle, total, max_epochs, max_sources)
-    cuts = cuts.withColumnRenamed("source", "__source")
     bins = max(64, math.ceil(n / docs_per_bin))
-    rows = base.withColumn("__bin", F.floor(bins * (1.0 - F.exp(-F.col("__key")))).cast("long"))
-    same = F.col("source").eqNullSafe(F.col("__source"))
-    sums = rows.groupBy("source", "__bin").agg(F.sum("__size").alias("in_bin"))
-    upto = Window.partitionBy("source").orderBy("__bin").rowsBetween(Window.unboundedPreceding, 0)
-    ends = sums.withColumn("upto", F.sum("in_bin").over(upto)).join(F.broadcast(cuts), same)
-    ends = ends.where((F.col("upto") >= F.col("rest")) & (F.col("upto") - F.col("in_bin") < F.col("rest"))).select(F.col("__source").alias("__s"), F.col("__bin").alias("__end"), (F.col("upto") - F.col("in_bin")).alias("__before"))
-    cuts = materialize(cuts.join(ends, F.col("__source").eqNullSafe(F.col("__s")), "left").drop("__s").coalesce(1), "mix-cuts")
-
-    rows = rows.join(F.broadcast(cuts), same).drop("__source")
+    same = F.col("s").eqNullSafe(F.col("source"))
+    sums = base.withColumn("__bin", _bin(F.col("__key"), F.lit(bins))).groupBy(F.col("source").alias("s"), "__bin").agg(F.sum("__size").alias("in_bin"))
+    upto = Window.partitionBy("s").orderBy("__bin").rowsBetween(Window.unboundedPreceding, 0)
+    ends = sums.withColumn("upto", F.sum("in_bin").over(upto)).join(F.broadcast(cuts.select("source", "rest")), same)
+    ends = ends.where((F.col("upto") >= F.col("rest")) & (F.col("upto") - F.col("in_bin") < F.col("rest"))).select("s", F.col("__bin").alias("__end"), (F.col("upto") - F.col("in_bin")).alias("__before"))
+    return cuts.join(ends, same, "left").drop("s").withColumn("bins", F.lit(bins)).coalesce(1)
+
+
+def take(base: DataFrame, cuts: DataFrame | None = None, **how) -> DataFrame:
+    """``base``: doc_id, source, __size, __key, __tie (materialised). Adds source_size, target and taken."""
+    cuts = materialize(_last_cuts(base, **how), "mix-cuts") if cuts is None else cuts
+    rows = base.join(F.broadcast(cuts.withColumnRenamed("source", "__source")), F.col("source").eqNullSafe(F.col("__source"))).drop("__source")
+    rows = rows.withColumn("__bin", _bin(F.col("__key"), F.col("bins"))).drop("bins")
     inside = F.col("__bin") == F.col("__end")
     running = Window.partitionBy("source").orderBy("__key", "doc_id", "__tie").rowsBetween(Window.unboundedPreceding, 0)
     last = rows.where(inside).withColumn("__upto", F.sum("__size").over(running))
@@ -102,29 +112,37 @@ def mix(docs: DataFrame, seed: int = 17, **how) -> DataFrame:
     return take(base, **how).select("doc_id", F.col("__size").alias("size"), "source_size", "target", "taken")
 
 
-def first_words(text, n):
-    """The text up to the end of its n-th word."""
-    for i, m in enumerate(re.finditer(WORD_PATTERN, text or ""), 1):
-        if i == n:
-            return text[: m.end()]
-    return ""
+def first_words(text: Column, n: Column) -> Column:
+    """The text up to the end of its n-th word: cut where a word ends, joined again."""
+    return F.array_join(F.slice(F.split(text, r"(?<=[^\x20\x09-\x0D])(?=[\x20\x09-\x0D])"), F.lit(1), n.cast("int")), "")
 
 
 def mixed_documents(docs: DataFrame, seed: int = 17, **how) -> DataFrame:
-    """The mix itself: each document as often as it is taken, the last one of a source cut after its taken words."""
-    base = materialize(keyed(docs.select("doc_id", F.col("source").cast("string").alias("source"), "text"), seed).select("doc_id", "source", "__size", "__key", "__tie"), "mix-keys")
+    """The mix itself: each document as often as it is taken, the last one of a source cut after its taken words.
+
+    How often a document is taken whole follows from its own key and the cuts of its source, so texts don't move; only
+    documents of the bin in which a source's budget ends are looked up."""
+    source = F.col("source").cast("string")
+    base = materialize(keyed(docs.select("doc_id", source.alias("source"), "text"), seed).select("doc_id", "source", "__size", "__key", "__tie"), "mix-keys")
+    cuts = materialize(_last_cuts(base, **how), "mix-cuts")
+    takes = take(base, cuts).where("__bin = __end AND taken > 0").groupBy("source", "doc_id", "__tie").agg(F.sum("taken").alias("taken"), F.count("*").alias("rows"))
     p = free_prefix(docs)
-    names = {k: f"{p}{k}" for k in ("d", "t", "s", "n", "taken", "rows", "tie", "copy", "cut")}
-    takes = take(base, **how).where("taken > 0").groupBy(F.col("doc_id").alias(names["d"]), F.col("__tie").alias(names["t"]), F.col("source").alias(names["s"]), F.col("__size").alias(names["n"])).agg(F.sum("taken").alias(names["taken"]), F.count("*").alias(names["rows"]))
-    c = {k: F.col(v) for k, v in names.items()}
-    left = docs.withColumn(names["tie"], F.xxhash64(text_of()))
-    both = left.join(takes, F.col("doc_id").cast("long").eqNullSafe(c["d"].cast("long")) & (c["tie"] == c["t"]) & F.col("source").cast("string").eqNullSafe(c["s"]))
-    # repeated rows share their takes evenly
-    share = F.floor(c["taken"] / c["rows"]).cast("long")
-    whole, part = F.floor(share / c["n"]).cast("int"), share % c["n"]
-    copies = both.withColumn(names["copy"], F.explode(F.sequence(F.lit(1), whole + F.when(part > 0, 1).otherwise(0)))).withColumn(names["cut"], c["copy"] > whole)
-    text = F.when(c["cut"], F.udf(first_words, "string")(F.col("text"), part)).otherwise(F.col("text"))
-    out = copies.withColumn("text", text)
+    c = {k: f"{p}{k}" for k in ("size", "key", "tie", "bin", "src", "bins", "epochs", "end", "none", "doc", "share", "copy", "cut")}
+    quality = quality_weight(text_of())
+    tie = F.xxhash64(text_of())
+    rows = docs.withColumns({c["size"]: word_count(text_of()), c["key"]: _key(seed, tie, quality), c["tie"]: tie})
+    known = cuts.select(F.col("source").alias(c["src"]), F.col("bins").alias(c["bins"]), F.col("epochs").alias(c["epochs"]), F.col("__end").alias(c["end"]))
+    rows = rows.join(F.broadcast(known), source.eqNullSafe(F.col(c["src"]))).withColumn(c["bin"], _bin(F.col(c["key"]), F.col(c["bins"])))
+    inside = F.coalesce(F.col(c["bin"]) == F.col(c["end"]), F.lit(False))
+    whole = F.col(c["epochs"]) + F.when(F.col(c["bin"]) < F.col(c["end"]), 1).otherwise(0)
+    far = rows.where(~inside).withColumn(c["share"], whole * F.col(c["size"]))
+    wanted = takes.select(F.col("source").alias(c["none"]), F.col("doc_id").alias(c["doc"]), F.col("__tie").alias(p + "t"), F.floor(F.col("taken") / F.col("rows")).cast("long").alias(c["share"]))  # repeated rows share evenly
+    near = rows.where(inside).join(wanted, F.col("doc_id").cast("long").eqNullSafe(F.col(c["doc"]).cast("long")) & (F.col(c["tie"]) == F.col(p + "t")) & source.eqNullSafe(F.col(c["none"]))).drop(c["none"], c["doc"], p + "t")
+    both = far.unionByName(near).where((F.col(c["share"]) > 0) & (F.col(c["size"]) > 0))
+    full, part = F.floor(F.col(c["share"]) / F.col(c["size"])).cast("int"), F.col(c["share"]) % F.col(c["size"])
+    copies = both.withColumn(c["copy"], F.explode(F.sequence(F.lit(1), full + F.when(part > 0, 1).otherwise(0)))).withColumn(c["cut"], F.col(c["copy"]) > full)
+    cut = F.col(c["cut"])
+    out = copies.withColumn("text", F.when(cut, first_words(F.col("text"), part)).otherwise(F.col("text")))
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(c["cut"], F.length("text").cast("long")).otherwise(F.col("n_chars")))
+        out = out.withColumn("n_chars", F.when(cut, F.length("text").cast("long")).otherwise(F.col("n_chars")))
     return out.select(*docs.columns)
