@@ -29,8 +29,8 @@ PADDING_ID = 0
 _N = pa.int64()
 _CUT = {"doc_id": _N, "start": _N, "length": _N, "ids_crc32": _N, "doc_tokens": _N, "row": _N, "sequence_id": _N, "ids": pa.binary()}
 _CUT_DDL = "doc_id BIGINT, start BIGINT, length BIGINT, ids_crc32 BIGINT, doc_tokens BIGINT, row BIGINT, sequence_id BIGINT, ids BINARY"
-_PACKED = {"doc_id": _N, "start": _N, "length": _N, "ids_crc32": _N, "doc_tokens": _N, "sequence_id": _N, "offset": _N, "ids": pa.binary()}
-_PACKED_DDL = "doc_id BIGINT, start BIGINT, length BIGINT, ids_crc32 BIGINT, doc_tokens BIGINT, sequence_id BIGINT, offset BIGINT, ids BINARY"
+_PACKED = {"doc_id": _N, "start": _N, "length": _N, "ids_crc32": _N, "doc_tokens": _N, "sequence_id": _N, "offset": _N, "row": _N}
+_PACKED_DDL = "doc_id BIGINT, start BIGINT, length BIGINT, ids_crc32 BIGINT, doc_tokens BIGINT, sequence_id BIGINT, offset BIGINT, row BIGINT"
 _FULL = 1 << 62  # numbers of the sequences that one full piece fills; those of groups lie below
 
 
@@ -105,21 +105,23 @@ def pack(docs: DataFrame, path: str | None = None, sequence: int = SEQUENCE, doc
     cut = materialize(pieces(docs, path, sequence, with_ids), "pieces")
     rest = cut.where("sequence_id IS NULL")
     groups = max(1, math.ceil(rest.count() / docs_per_group))
-    dealt = rest.select(F.pmod(F.xxhash64("doc_id", "doc_tokens", "row"), F.lit(groups)).alias("grp"), "doc_id", "row", "doc_tokens", "start", "length", "ids_crc32", "ids")
+    dealt = rest.select(F.pmod(F.xxhash64("doc_id", "doc_tokens", "row"), F.lit(groups)).alias("grp"), "doc_id", "row", "doc_tokens", "start", "length", "ids_crc32")
     dealt = dealt.repartition("grp").sortWithinPartitions("grp", "doc_id", "row")
 
     def fill(batches):
         def placed():
             for (grp,), rows in by_key(batches, 1):
                 where = first_fit_decreasing([r[4] for r in rows], sequence)
-                for (doc, _, tokens, start, length, crc, ids), (s, offset) in zip(rows, where, strict=True):
-                    yield doc, start, length, crc, tokens, (grp << 32) + s, offset, ids
+                for (doc, row, tokens, start, length, crc), (s, offset) in zip(rows, where, strict=True):
+                    yield doc, start, length, crc, tokens, (grp << 32) + s, offset, row
 
         yield from record_batches(placed(), _PACKED)
 
     full = cut.where("sequence_id IS NOT NULL").withColumn("offset", F.lit(0).cast("long"))
-    out = full.select(*_PACKED).unionByName(dealt.mapInArrow(tidy("tokens", fill), _PACKED_DDL))
-    return out if with_ids else out.drop("ids")
+    placed = dealt.mapInArrow(tidy("tokens", fill), _PACKED_DDL)
+    if with_ids:  # ids don't pass through the groups: a remainder finds its own by its row
+        return full.select(*_PACKED, "ids").unionByName(placed.join(rest.select("row", "ids"), "row").select(*_PACKED, "ids")).drop("row")
+    return full.select(*_PACKED).unionByName(placed).drop("row")
 
 
 def sequences(docs: DataFrame, path: str | None = None, sequence: int = SEQUENCE, docs_per_group: int = 8192) -> DataFrame:
