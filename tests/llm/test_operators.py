@@ -13,7 +13,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from localfirst.llm import exact_dedup, html_text, line_dedup, media, mixing, near_dedup, packing, queries, secret_scan, token_counts, toxicity
+from localfirst.llm import common, exact_dedup, html_text, line_dedup, media, mixing, near_dedup, packing, queries, secret_scan, token_counts, toxicity
 from localfirst.llm.tokens import Encoder, encoder, vocabulary_path
 
 
@@ -53,6 +53,54 @@ def test_later_batches_meet_the_index(spark, make):
     assert plan._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning") <= 2
 
 
+def test_index_knows_its_buckets(spark, make):
+    index = exact_dedup.DigestIndex.create(spark, buckets=8)
+    exact_dedup.dedup_batch(make([(i, f"t{i}") for i in range(1500)]), index, 0)
+    with pytest.raises(ValueError, match="8 buckets"):
+        exact_dedup.DigestIndex.open(spark, index.path, 16)
+    with pytest.raises(ValueError, match="already"):
+        exact_dedup.DigestIndex.create(spark, index.path, 16)
+    again = exact_dedup.DigestIndex.open(spark, index.path)
+    got = exact_dedup.dedup_batch(make([(5000 + i, f"t{i}") for i in range(2000)]), again, 1)
+    assert again.buckets == 8 and got.where("kept").count() == 500
+
+
+def test_a_batch_added_again_changes_nothing(spark, make):
+    index = exact_dedup.DigestIndex.create(spark, buckets=4)
+    first, second = make([(1, "a"), (2, "b")]), make([(3, "b"), (4, "c"), (5, "c")])
+    exact_dedup.dedup_batch(first, index, 0).collect()
+    told = [sorted(exact_dedup.dedup_batch(second, index, 1).collect()) for _ in range(2)]
+    small = exact_dedup.DigestIndex.open(spark, index.path).compact()
+    told.append(sorted(exact_dedup.dedup_batch(second, small, 1).collect()))
+    assert told[0] == told[1] == told[2] and small.read().count() == 3
+    assert small.read().where("part = -1").count() == 3 and small.generation == 1
+    assert exact_dedup.dedup_batch(make([(9, "a"), (8, "z")]), small, 2).where("kept").count() == 1
+
+
+def test_a_compacted_index_is_neither_shuffled_nor_sorted(spark, make):
+    index = exact_dedup.DigestIndex.create(spark, buckets=4)
+    for k in range(3):
+        exact_dedup.dedup_batch(make([(10 * k + i, f"{k} {i}") for i in range(10)]), index, k).collect()
+    small = index.compact()
+    seen = small.spark.createDataFrame([(1, b"x")], "doc_id long, digest binary")
+
+    def above_scan(ix):
+        plan = ix.news(seen, 9)._jdf.queryExecution().executedPlan().toString()
+        return [x.strip(" +-:") for x in plan[: plan.index("FileScan")].splitlines()][-4:]
+
+    assert not any("Sort" in x or "Exchange" in x for x in above_scan(small))
+    assert any("Sort" in x for x in above_scan(index)) and not any("Exchange" in x for x in above_scan(index))
+
+
+def test_one_row_of_each_text_stays(odd, empty):
+    got = exact_dedup.drop_copies(odd)
+    assert got.columns == odd.columns and exact_dedup.drop_copies(empty).count() == 0
+    top = {}
+    for r in odd.collect():
+        top[r.text or ""] = max(top.get(r.text or "", -1), -1 if r.doc_id is None else r.doc_id)
+    assert sorted((r.text or "", -1 if r.doc_id is None else r.doc_id) for r in got.collect()) == sorted(top.items())
+
+
 def test_exact_dedup_hot_digest(spark, monkeypatch):
     df = spark.range(30_000).selectExpr("id AS doc_id", "CASE WHEN id < 20000 THEN 'hot' ELSE CAST(id AS STRING) END AS text")
     got = exact_dedup.dedup(df)
@@ -136,6 +184,23 @@ def test_too_many_sources_are_refused(make):
         mixing.mix(make([(i, "a b", "en", f"s{i}") for i in range(5)]), max_sources=3)
 
 
+@settings(max_examples=40, deadline=None)
+@given(st.lists(st.text(alphabet="ab \t\n\u00a0\x1c\u2003é", max_size=30), min_size=1, max_size=8), st.integers(1, 12))
+def test_cutting_behind_a_word(spark, texts, n):
+    df = spark.createDataFrame([(t,) for t in texts], "text string").withColumn("n", F.lit(n))
+    got = [r[0] for r in df.select(mixing.first_words(F.col("text"), F.col("n"))).collect()]
+    for t, g in zip(texts, got, strict=True):
+        ends = [m.end() for m in re.finditer(r"[^\x20\x09-\x0D]+", t)]
+        assert g == (t[: ends[n - 1]] if len(ends) >= n else t)
+
+
+def test_mixing_moves_no_texts_but_of_the_last_bins(small_docs):
+    plan = mixing.mixed_documents(small_docs)._jdf.queryExecution().executedPlan().toString()
+    assert not re.search("Python|Arrow", plan)
+    union = plan[plan.index("Union") :]
+    assert union.index("FileScan parquet") < union.index("SortMergeJoin")  # the first branch has no join but with the cuts
+
+
 # ---- 3 media
 
 
@@ -201,6 +266,64 @@ def test_broken_media_never_raise(spark):
     assert len(out) == len(rows) and out[3].error is None and len(out[3].tracks[0].keyframes) == 3 and out[2].error
 
 
+def test_media_tables_hold_the_ranges_of_keyframes(odd):
+    """The column's ranges lead to the frames in the stored file."""
+    stored = Counter((r.doc_id, r.n_bytes, sha(bytes(r.content))) for r in media.containers(odd).collect())
+    got = media.text_media(odd).collect()
+    assert Counter((r.doc_id, r.n_bytes, r.media_sha256) for r in got) == stored
+    files = {sha(bytes(r.content)): bytes(r.content) for r in media.containers(odd).collect()}
+    for r in got:
+        content = files[r.media_sha256]
+        payload = media.samples(content, media.probe(content)[0])
+        assert r.codec == "raw" and r.seconds == r.payload_bytes / 64 / media.TIMESCALE
+        assert [content[k.start : k.end] for k in r.keyframes] == [payload[64 * i : 64 * i + 64] for i in range(0, r.payload_bytes // 64, media.KEY_EVERY)]
+
+
+@settings(max_examples=60, deadline=None)
+@given(st.lists(st.lists(st.tuples(st.integers(1, 40), st.booleans()), min_size=1, max_size=6), min_size=1, max_size=4), st.booleans(), st.booleans())
+def test_fragmented_files(runs, base_is_file, listed):
+    """moof, traf, tfhd and trun in two forms: sizes and flags listed for each sample, or defaults with a first-sample flag."""
+    out = media.box(b"ftyp", b"isom")
+    hdlr = media.full(b"hdlr", bytes(4), b"vide", bytes(13))
+    mdia = media.box(b"mdia", media.full(b"mdhd", struct.pack(">IIIIHH", 0, 0, 1000, 0, 0, 0)), hdlr, media.box(b"minf", media.box(b"stbl", media.full(b"stsd", struct.pack(">I", 1), media.box(b"avc1", bytes(28))), media.full(b"stsz", struct.pack(">II", 0, 0)))))
+    trak = media.box(b"trak", media.full(b"tkhd", struct.pack(">IIIII", 0, 0, 7, 0, 0), bytes(60)), mdia)
+    out += media.box(b"moov", trak, media.box(b"mvex", media.full(b"trex", struct.pack(">5I", 7, 1, 40, 5, media.NOT_SYNC))))
+    want, frames, total = [], [], 0
+    for k, run in enumerate(runs):
+        if not listed:
+            run = [(5, i == 0) for i in range(len(run))]
+        body = bytes((k + i) % 256 for i in range(sum(n for n, _ in run)))
+
+        def moof(at, offset, run=run):
+            if listed:
+                rows = b"".join(struct.pack(">III", 20, n, 0 if key else media.NOT_SYNC) for n, key in run)
+                trun = media.full(b"trun", struct.pack(">Ii", len(run), offset), rows, flags=0x701)
+            else:
+                trun = media.full(b"trun", struct.pack(">IiI", len(run), offset, 0), flags=0x5)
+            tfhd = media.full(b"tfhd", struct.pack(">IQ", 7, 0), flags=0x1) if base_is_file else media.full(b"tfhd", struct.pack(">I", 7), flags=0x20000)
+            return media.box(b"moof", media.full(b"mfhd", struct.pack(">I", k)), media.box(b"traf", tfhd, trun))
+
+        at, size = len(out), len(moof(0, 0))
+        first = at + size + 8
+        out += moof(at, first if base_is_file else first - at) + media.box(b"mdat", body)
+        for n, key in run:
+            want.append((first, first + n, key))
+            first += n
+        frames.append(body)
+        total += len(run) * (20 if listed else 40)
+    (t,) = media.probe(out)
+    assert list(zip(t.offsets.tolist(), (t.offsets + t.sizes).tolist(), strict=True)) == [(a, b) for a, b, _ in want]
+    assert t.ranges == [(a, b) for a, b, key in want if key] and t.codec == "avc1" and t.duration == total and media.samples(out, t) == b"".join(frames)
+
+
+def test_broken_fragments_are_errors():
+    moov = media.box(b"moov", media.box(b"trak", media.full(b"tkhd", struct.pack(">IIIII", 0, 0, 1, 0, 0), bytes(60)), media.box(b"mdia")))
+    for tfhd, trun in ((9, struct.pack(">I", 1)), (1, struct.pack(">I", 1 << 30)), (1, b"")):
+        part = media.box(b"moof", media.box(b"traf", media.full(b"tfhd", struct.pack(">I", tfhd)), media.full(b"trun", trun)))
+        with pytest.raises((ValueError, struct.error)):
+            media.probe(moov + part)
+
+
 # ---- 4 html
 
 
@@ -267,6 +390,88 @@ def test_unmarked_articles_keep_reprints_and_shared_quotes(spark):
         assert {r.page_id: r.text for r in html_text.main_text(df, **how).collect()} == {i: t for i, _, t in pages}
 
 
+@pytest.mark.parametrize(("page", "want"), [
+    ("<html><head><title>t</title><body><article><p>Hello world</p></article></body>", "Hello world"),  # no end of head
+    ("<html><title>t</title><p>no</p><article>a<p>b<p>c</article>", "a b c"),
+    ("<body><form id=all><input><article><p>in a form</p></article></form>", "in a form"),
+    ('<div class="content-sidebar"><article>below a name</article></div>', "below a name"),
+    ('<article><p class="notice">one</p><p class="text-share">two</p><div class="photo-ad">three</div></article>', "one two three"),
+    ('<article>a<div class="share-buttons">x</div><div class="notice">y</div><p class="ad">z</p></article>', "a"),
+    ("<main><h1>Headline</h1><p>lead</p><article><p>text</p></article></main>", "Headline text"),
+    ("<article>one story of many words, as it is told here</article><article>a teaser</article>", "one story of many words, as it is told here"),
+    ("<article>first of two parts of a text</article><article>second of two parts of it</article>", "first of two parts of a text second of two parts of it"),
+    ("<article>&am<b></b>p; &amp; &l<!-- -->t;</article>", "&amp; & &lt;"),
+    ('<div class="related"><article>a teaser</article></div><p>the text itself, which is longer</p>', None),
+    ("<nav><article>never</article></nav><p>x</p>", None),
+])
+def test_markup_of_many_shapes(page, want):
+    assert html_text.marked_text(html_text.read_blocks(page)) == want
+
+
+def windows_by_hand(pages, depth=8, min_pages=3, share=0.5):
+    """Brute force: page_id -> (text, tokens of own blocks that boilerplate covers)."""
+    hosts = defaultdict(list)
+    for page, url, html in pages:
+        blocks = html_text.read_blocks(html or "")
+        zones = {z for _, z in blocks}
+        pick = "article" if "article" in zones else "main" if "main" in zones else "body"
+        hosts[html_text.host_of(url)].append((page, pick, [t.split() for t, z in blocks if z == pick], [t.split() for t, z in blocks if z != pick]))
+    out = {}
+    for rows in hosts.values():
+        bodies, holders = {}, defaultdict(set)
+        for _, pick, own, rest in rows:
+            bodies.setdefault(str(own), (pick, own, rest))
+        for name, (pick, own, rest) in bodies.items():
+            for block in rest + (own if pick == "body" else []):
+                for i in range(len(block) - depth + 1):
+                    holders[tuple(block[i : i + depth])].add(name)
+        need = max(min_pages, -(-sum(1 for _, own, rest in bodies.values() if own or rest) // (1 / share)))
+        for page, _, own, _ in rows:
+            texts, covered = [], 0
+            for block in own:
+                gone = [any(len(holders[tuple(block[i : i + depth])]) >= need for i in range(max(0, t - depth + 1), min(t, len(block) - depth) + 1)) for t in range(len(block))]
+                covered += sum(gone)
+                if left := [w for w, g in zip(block, gone, strict=True) if not g]:
+                    texts.append(" ".join(left))
+            out[page] = (" ".join(texts), covered)
+    return out
+
+
+@pytest.mark.parametrize("shard_tokens", [300_000, 400, 90])
+def test_suffix_array_over_every_page_equals_brute_force(spark, shard_tokens):
+    """Marked, half-marked, unmarked and badly nested pages; boilerplate inside and outside of articles; copies."""
+    r = random.Random(8)
+    words = lambda n, of="abcdefghij": " ".join("".join(r.choice(of) for _ in range(3)) for _ in range(n))
+    foot, nag, lead, quote = words(12), words(9), words(10), words(30)
+    rows = []
+    for i in range(60):
+        host = f"http://h{i % 3}.example/{i}"
+        text = words(r.randint(5, 40)) + (f" {quote} " if i % 5 == 0 else "") + words(6)
+        shape = i % 4
+        if shape == 0:
+            html = f"<nav>{words(4)}</nav><article><h1>{words(3)}</h1><p>{text}</p><p>{nag}</p></article><div>{nag}</div><footer>{foot}</footer>"
+        elif shape == 1:
+            html = f"<div>{lead}</div><p>{text}<div><p>{nag}</div><footer>{foot}"
+        elif shape == 2:
+            html = f"<form><article>{text}</article></form><div><b>{nag} {words(2)}</div></b>"
+        else:
+            html = f"<b><p>{lead}</b> {text}<li>{nag} {foot}<p>{words(3)}"
+        rows.append((i, host, html))
+    rows += [(100 + i, f"http://h0.example/copy{i}", rows[0][2]) for i in range(4)] + [(300 + i, "http://h1.example/again", rows[1][2]) for i in range(40)] + [(200, "http://empty.example/", ""), (201, None, None)]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(3)
+    want = windows_by_hand(rows)
+    got = {x.page_id: (x.text, x.n_covered) for x in html_text.main_text(df, report=True, shard_tokens=shard_tokens).collect()}
+    assert got == want
+    assert sum(n for _, n in want.values()) > 300 and any(n for p, (_, n) in want.items() if p % 4 == 0 and p < 60)  # also inside articles
+
+
+def test_every_given_page_passes_through_the_array(spark):
+    """All tokens that show are in it; on these pages boilerplate is what stands outside the articles."""
+    pages = spark.read.parquet(f"{SMALL}/pages.parquet")
+    seen = {r.page_id: r.n_tokens for r in html_text.main_text(pages, report=True).collect()}
+    assert seen == {r.page_id: sum(len(t.split()) for t, _ in html_text.read_blocks(r.html)) for r in pages.collect()}
+
+
 def test_given_pages(spark):
     import html
 
@@ -400,6 +605,55 @@ def test_blocks_in_chunks_lose_nothing(spark, make, copies):
     assert sorted(one) == sorted(many)
 
 
+def test_blocks_of_few_rows_lose_nothing(make, copies):
+    """The second pass, by chunks of rows: the same components as brute force."""
+    from localfirst.llm.common import materialize
+    from localfirst.llm.components import components
+
+    docs = make(copies)
+    sigs = near_dedup.signatures(docs, 2)
+    reps = materialize(sigs.select(F.col("doc_id").alias("rep"), "n_shingles", "set_key", "bands", "sketch", "samples"), "reps")
+    for rows in (7, 40):
+        links = near_dedup.confirmed_links(docs, reps, near_dedup.hub_rows(reps), 2, 80, chunk_rows=rows)
+        roots = {r.node: r.root for r in components(links).collect()}
+        assert {d: roots.get(d, d) for d, _ in copies} == {d: c for d, (_, c) in components_by_hand(copies, 2).items()}
+
+
+def test_rows_dealt_grow_with_the_members_not_with_their_square(spark):
+    """A block whose members the hub settles: as many rows as members, and a hub a chunk; nothing is left to deal again."""
+    for n in (2_000, 4_000):
+        reps = spark.range(n).selectExpr("id AS rep", "100L AS n_shingles")
+        rows = spark.range(n).selectExpr("0L AS hub", "id AS rep")
+        dealt = near_dedup.chunked(rows, reps, 8_000_000, 256)
+        assert dealt.count() == n - 1 + -(-n // 256)
+        assert dealt.groupBy("hub", "c").count().agg(F.max("count")).first()[0] < 400
+        none = spark.createDataFrame([], "hub long, rep long")
+        assert near_dedup.opened(none, dealt, 80, 8_000_000, 256).count() == 0
+        some = spark.range(1, 11).selectExpr("0L AS hub", "id AS rep")
+        again = near_dedup.opened(some, dealt, 80, 8_000_000, 256)
+        assert again.where("side = 0").count() == n - 1 and again.where("side = 1").count() == 10 * -(-(n - 1) // 256)
+
+
+def test_members_of_other_sizes_never_meet(spark):
+    reps = spark.range(3_000).selectExpr("id AS rep", "CAST(pow(1.25, id % 30) * 4 AS LONG) AS n_shingles")
+    dealt = near_dedup.chunked(spark.range(3_000).selectExpr("0L AS hub", "id AS rep"), reps, 8_000_000, 256)
+    cells = near_dedup.opened(spark.range(1, 3_000).selectExpr("0L AS hub", "id AS rep"), dealt, 80, 8_000_000, 256).collect()
+    by = defaultdict(lambda: ([], []))
+    for r in cells:
+        by[r.w, r.s, r.v, r.u][r.side].append((r.rep, r.n_shingles))
+    pairs = {(a, b) for m, o in by.values() for a, x in m for b, y in o}
+    size = {r.rep: r.n_shingles for r in reps.collect()}
+    assert all(100 * min(size[a], size[b]) < 80 * max(size[a], size[b]) or (a, b) in pairs for a in range(1, 400) for b in range(1, 400))
+    assert len(pairs) < 0.3 * 3_000**2
+
+
+def test_id_filter_keeps_all_that_are_wanted(spark):
+    docs = spark.range(20_000).selectExpr("id AS doc_id", "'t' AS text")
+    ids = spark.range(0, 20_000, 40).selectExpr("id AS doc_id")
+    some = common.by_id_filter(docs, "doc_id", ids, 500)
+    assert some.columns == docs.columns and some.join(ids, "doc_id").count() == 500 and some.count() < 3_000
+
+
 def test_groups_on_odd_rows(odd, empty):
     got = near_dedup.groups(odd, 2).collect()
     assert len(got) == odd.count() and near_dedup.groups(empty, 2).count() == 0
@@ -494,6 +748,43 @@ def test_query_counts(odd, empty, small_docs, bpe):
         token_counts.apply_edits(token_counts.CountTree("abcdef", bpe.count), [(0, 3, ""), (2, 4, "")])
 
 
+@settings(max_examples=60, deadline=None)
+@given(st.lists(st.sampled_from(MIXED), max_size=300), st.lists(st.tuples(st.integers(0, 300), st.integers(0, 30), st.lists(st.sampled_from(MIXED), max_size=6)), max_size=4))
+def test_kept_trees_are_edited_without_encoding_the_rest(parts, edits):
+    own, text = encoder(vocabulary_path()), "".join(parts)
+    seen = []
+
+    def count(part):
+        seen.append(part)
+        return own.count(part)
+
+    first = token_counts.CountTree(text, own.count, size=30)
+    tree = token_counts.CountTree.kept(text, *first.segments, count, size=30)
+    assert not seen and tree.total == first.total
+    for a, n, put in edits:
+        a = min(a, len(text))
+        b, put = min(len(text), a + n), "".join(put)
+        text = text[:a] + put + text[b:]
+        tree.edit(a, b, put)
+    again = token_counts.CountTree.kept(text, *tree.segments, count, size=30)
+    assert again.text() == text and again.total == tree.total == len(own.whole(text)) // 4
+
+
+def test_a_table_of_kept_trees_takes_round_after_round(spark, make, bpe):
+    texts = {1: "some words here and there " * 2000, 2: "", 3: None, 4: "one two"}
+    kept = token_counts.keep(make(list(texts.items()))).cache()
+    for start, put in ((30_000, "else"), (10, "xyz \n"), (0, "begin ")):
+        edits = F.expr(f"IF(doc_id = 2, NULL, array(struct({start} % greatest(length(text), 1) AS start, {start} % greatest(length(text), 1) AS end, '{put}' AS put)))")
+        todo = kept.withColumn("edits", edits)
+        report = {r.doc_id: r for r in token_counts.edit(todo, report=True).collect()}
+        kept = token_counts.edit(todo).cache()
+        for r in kept.collect():
+            assert sum(r.chars) == len(r.text) and sum(r.tokens) == len(bpe.whole(r.text)) // 4 == report[r.doc_id].n_tokens_after
+        assert report[1].n_reencoded < 2000 and report[2].n_edits == 0
+    with pytest.raises(ValueError, match="segments"):
+        token_counts.CountTree.kept("abc", [2], [1], bpe.count)
+
+
 @settings(max_examples=80, deadline=None)
 @given(st.lists(st.integers(1, 50), max_size=80))
 def test_first_fit_decreasing_is_the_textbooks(sizes):
@@ -535,6 +826,35 @@ def test_packing(small_docs, odd, empty, bpe):
     assert packing.pack(empty).count() == 0
 
 
+def test_sequences_hold_the_ids(small_docs, odd, empty, bpe):
+    """Whole round trip: every document's ids come back from the packed sequences."""
+    for docs in (small_docs, odd):
+        rows = packing.sequences(docs, docs_per_group=50).collect()
+        back = defaultdict(lambda: Counter())
+        for r in rows:
+            ids = bytes(r.ids)
+            assert len(ids) == 4 * 2048 and ids[4 * r.n_tokens :] == bytes(4 * (2048 - r.n_tokens)) and sum(p.length for p in r.parts) == r.n_tokens
+            for p in r.parts:
+                back[p.doc_id][p.start, ids[4 * p.offset : 4 * (p.offset + p.length)]] += 1
+        want = defaultdict(lambda: Counter())
+        for r in docs.collect():
+            raw = bpe.whole(r.text or "") + (1).to_bytes(4, "little")
+            for a in range(0, len(raw), 8192):
+                want[r.doc_id][a // 4, raw[a : a + 8192]] += 1
+        assert back == want
+    assert packing.sequences(empty).count() == 0
+
+
+def test_full_pieces_pass_by_the_groups(make, bpe):
+    long = " ".join(f"word{i}" for i in range(30_000))
+    docs = make([(1, long), (2, long), (3, "short"), (1, long)])
+    cut = packing.pieces(docs)
+    full = cut.where("length = 2048")
+    assert full.where("sequence_id IS NULL").count() == 0 and full.select("sequence_id").distinct().count() == full.count()
+    assert cut.where("sequence_id IS NULL").count() <= 4  # one remainder a document
+    check_packing(packing.pack(docs).collect(), docs.collect(), bpe)
+
+
 # ---- 9 lines
 
 
@@ -613,6 +933,43 @@ def test_scoring_doesnt_depend_on_batches_caches_or_chunks(small_docs, labels, m
         assert max(abs(a - b) for a, b in zip(want, other, strict=True)) < 1e-4
 
 
+def test_scores_equal_a_plain_forward_pass(small_docs, labels):
+    """Word by word, filter by filter: embeddings, windows, maxima, logistic layer."""
+    np = toxicity.np
+    model = toxicity.train(small_docs, labels)
+    texts = [r.text for r in small_docs.orderBy("doc_id").limit(25).collect()] + [None, "", "one", "two words"]
+    for text, got in zip(texts, toxicity.Scorer(model).logits(texts), strict=True):
+        words = toxicity.words_of(text)[:400]
+        if len(toxicity.words_of(text)) > 400:
+            got = toxicity.Scorer(model).logits([b" ".join(words).decode()])[0]
+        seq = [sum(model.emb[k].astype(float) for k in toxicity.slots(w)) for w in words] or [np.zeros(toxicity.DIM)]
+        pooled = []
+        for taps in model.taps:
+            for f in range(toxicity.FILTERS):
+                pooled.append(max(sum(float(seq[i + j] @ taps[j][:, f]) for j in range(len(taps)) if i + j < len(seq)) for i in range(len(seq))))
+        want = sum(max(p + float(b), 0.0) * float(o) for p, b, o in zip(pooled, model.bias, model.out, strict=True)) + float(model.out_bias)
+        assert abs(got - want) < 1e-3
+
+
+def test_training_doesnt_depend_on_order_or_partitions(small_docs, labels):
+    twice = small_docs.unionByName(small_docs.withColumn("text", F.concat("text", F.lit(" other"))).limit(30))
+    a, b = toxicity.train(twice, labels), toxicity.train(twice.orderBy(F.rand(3)).repartition(5), labels.repartition(3))
+    assert (a.emb == b.emb).all() and (a.out == b.out).all() and a.thresholds == b.thresholds
+
+
+def test_the_sample_is_bounded_in_bytes(spark, labels, small_docs, monkeypatch):
+    seen = []
+    monkeypatch.setattr(toxicity, "MAX_CLASS_BYTES", 60_000)
+    monkeypatch.setattr(toxicity, "LEAST_PER_CLASS", 2)
+    fit = toxicity.fit
+    monkeypatch.setattr(toxicity, "fit", lambda texts, y, *a, **k: seen.append((texts, y)) or fit(texts, y, *a, **k))
+    toxicity.train(small_docs, labels)
+    for texts, y in seen:
+        for c in (0, 1):
+            mine = [t for t, v in zip(texts, y, strict=True) if v == c]
+            assert mine and (sum(len(t.encode()) for t in mine) <= 60_000 or len(mine) <= 4)
+
+
 def test_toxicity_on_odd_rows(odd, empty, labels, small_docs):
     got = toxicity.decide(odd, labels).collect()
     assert len(got) == odd.count() and toxicity.decide(empty, labels).count() == 0
