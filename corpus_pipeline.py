@@ -2,7 +2,8 @@
 
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame that is written as Parquet and reread as the next
 stage's ``docs``; all but the last return the columns of ``documents``. The classifier, the shingle hashes and the
-tokenizer are beyond SQL, so there is no ORACLE_SQL: the tests hold ``run`` against brute force.
+tokenizer are beyond SQL, so there is no ORACLE_SQL: the tests hold line dedup, near-dedup, mixing and packing against
+brute force on their own input, toxicity against labels and a plain forward pass, and ``run`` against its stages.
 """
 
 from __future__ import annotations
