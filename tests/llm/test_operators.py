@@ -970,6 +970,67 @@ def test_the_sample_is_bounded_in_bytes(spark, labels, small_docs, monkeypatch):
             assert mine and (sum(len(t.encode()) for t in mine) <= 60_000 or len(mine) <= 4)
 
 
+def test_the_fit_covers_all_labelled_rows(spark, make, monkeypatch):
+    """Every toxic word is found in four labelled rows only, so a model of some of the rows can't know them all."""
+    r = random.Random(8)
+    word = lambda: "".join(r.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(8))
+    plain, bad = [word() for _ in range(30)], [word() for _ in range(60)]
+    texts, toxic = [], []
+    for i in range(480):
+        some = [r.choice(plain) for _ in range(6)]
+        toxic.append(i % 2)
+        texts.append(" ".join([*some, bad[i // 2 % 60]] if i % 2 else some))
+    docs = make([(2 * i, t, "en", "a") for i, t in enumerate(texts)])
+    labels = spark.createDataFrame([(2 * i, 0, y) for i, y in enumerate(toxic)], "doc_id long, quality int, toxic int")
+    monkeypatch.setattr(toxicity, "MAX_CLASS_BYTES", 4_000)
+    scores = toxicity.Scorer(toxicity.train(docs, labels)).logits(texts)
+    known = [i for i in range(480) if zlib.crc32(str(2 * i).encode()) % 4 != 2]
+    ids = {bad[i // 2 % 60] for i in known if toxic[i]}
+    kept = [i for i in known if not toxic[i] or bad[i // 2 % 60] in ids]
+    assert sum((scores[i] > 0) == toxic[i] for i in kept) >= 0.98 * len(kept)
+
+
+def test_a_pass_covers_all_rows_and_is_the_mean_of_its_shards(small_docs, labels, monkeypatch):
+    np = toxicity.np
+    monkeypatch.setattr(toxicity, "MAX_CLASS_BYTES", 30_000)
+    seen, one_pass = [], toxicity._one_pass
+    monkeypatch.setattr(toxicity, "_one_pass", lambda *a: seen.append((a, one_pass(*a))) or seen[-1][1])
+    toxicity.train(small_docs, labels)
+    (blocks, states, weights, nth), after = seen[1]
+    truth = {r.doc_id: r.toxic for r in labels.collect() if zlib.crc32(str(r.doc_id).encode()) % 4 != 2}
+    texts = {r.doc_id: r.text for r in small_docs.collect() if r.doc_id in truth}
+    m = min(states)
+    emb, emb_sums, dense, dense_sums = states[m]
+    steps, moved, rest, learners, found = np.zeros(emb.shape), np.zeros((len(emb), 1)), np.zeros(dense.shape), {}, []
+    for r in blocks.orderBy("shard", "nth").collect():
+        if r.shard not in learners:
+            learners[r.shard] = toxicity.Learner(toxicity.Model.of(emb, dense), (emb_sums, dense_sums)), np.random.default_rng([nth, r.shard])
+        block, (learner, rng) = toxicity._block(r.words, r.ends, r.parts), learners[r.shard]
+        y, fold = np.frombuffer(r.toxic, np.uint8), np.frombuffer(r.fold, np.uint8)
+        found += [(int(k), [tuple(block.parts[:, w].tolist()) for w in d]) for k, d in zip(y, block.docs, strict=True)]
+        learner.learn(block, y.astype(np.float32), weights[m][y], rng.permutation(np.flatnonzero(fold != m)))
+    assert sorted(found) == sorted((truth[i], [toxicity.slots(w) for w in toxicity.words_of(t)]) for i, t in texts.items())
+    shards = list(learners)
+    for learner, _ in learners.values():
+        steps += learner.emb - emb
+        moved += (learner.emb_sums != emb_sums).any(1)[:, None]
+        rest += learner.dense - dense
+    assert len(shards) > 1 and moved.max() > 1
+    assert np.abs(emb + steps / np.maximum(moved, 1) - after[m][0]).max() < 1e-4
+    assert np.abs(dense + rest / len(shards) - after[m][2]).max() < 1e-4
+
+
+def test_long_texts_are_learnt_whole(monkeypatch):
+    np = toxicity.np
+    r = random.Random(3)
+    texts = [" ".join([f"w{r.randrange(60)}" for _ in range(r.choice((5, 400)))] + ["moron"] * (i % 2)) for i in range(24)] + ["", None]
+    y = np.array([i % 2 for i in range(24)] + [0, 0])
+    a = toxicity.fit(texts, y, epochs=3)
+    monkeypatch.setattr(toxicity, "CHUNK_WORDS", 50)
+    b = toxicity.fit(texts, y, epochs=3)
+    assert np.abs(a.emb - b.emb).max() < 1e-3 and np.abs(a.dense() - b.dense()).max() < 1e-3
+
+
 def test_toxicity_on_odd_rows(odd, empty, labels, small_docs):
     got = toxicity.decide(odd, labels).collect()
     assert len(got) == odd.count() and toxicity.decide(empty, labels).count() == 0
