@@ -1020,6 +1020,31 @@ def test_a_pass_covers_all_rows_and_is_the_mean_of_its_shards(small_docs, labels
     assert np.abs(dense + rest / len(shards) - after[m][2]).max() < 1e-4
 
 
+def test_a_single_shard_takes_its_passes_in_one_job(spark, small_docs, labels, monkeypatch):
+    """States come to the driver once and not by pass, of which tiny tables take most. The passes are those of one job each."""
+    np, sc, jobs = toxicity.np, spark.sparkContext, []
+    for epochs in (2, 5, toxicity.EPOCHS):
+        monkeypatch.setattr(toxicity, "EPOCHS", epochs)
+        sc.setJobGroup(f"one-shard-{epochs}", "")
+        model = toxicity.train(small_docs, labels)
+        sc.setLocalProperty("spark.jobGroup.id", None)
+        jobs.append(len(sc.statusTracker().getJobIdsForGroup(f"one-shard-{epochs}")))
+    assert jobs[0] > 0 and len(set(jobs)) == 1
+    seen, passes = [], toxicity._passes
+    monkeypatch.setattr(toxicity, "_passes", lambda *a: seen.append(a) or passes(*a))
+    toxicity.train(small_docs, labels)
+    monkeypatch.setattr(toxicity, "_passes", passes)
+    ((blocks, states, weights, _, most),) = seen
+    assert most == toxicity.EPOCHS
+    for nth in range(most):
+        states = {k: s for k, s in states.items() if k == toxicity.FOLDS}
+        *state, loss, weight = toxicity._one_pass(blocks, states, weights, nth)[toxicity.FOLDS]
+        states = {toxicity.FOLDS: tuple(state)}
+        if loss <= toxicity.ENOUGH * weight:
+            break
+    assert nth > 1 and np.abs(state[0] - model.emb).max() < 1e-3 and np.abs(state[2] - model.dense()).max() < 1e-3
+
+
 def test_long_texts_are_learnt_whole(monkeypatch):
     np = toxicity.np
     r = random.Random(3)
