@@ -1045,6 +1045,19 @@ def test_a_single_shard_takes_its_passes_in_one_job(spark, small_docs, labels, m
     assert nth > 1 and np.abs(state[0] - model.emb).max() < 1e-3 and np.abs(state[2] - model.dense()).max() < 1e-3
 
 
+def test_states_dont_come_back_as_collected_rows(small_docs, labels, monkeypatch):
+    """With several shards they come pass by pass, and each time the driver's JVM would decode and pickle all of them."""
+    frame, got, tables = type(small_docs), [], []
+    collect, arrow = frame.collect, frame.toArrow
+    monkeypatch.setattr(frame, "collect", lambda self: got.append(collect(self)) or got[-1])
+    monkeypatch.setattr(frame, "toArrow", lambda self: tables.append(arrow(self)) or tables[-1])
+    monkeypatch.setattr(toxicity, "MAX_CLASS_BYTES", 30_000)
+    monkeypatch.setattr(toxicity, "EPOCHS", 3)
+    toxicity.train(small_docs, labels)
+    assert got and not any(isinstance(v, (bytes, bytearray)) for rows in got for r in rows for v in r)
+    assert [t.num_rows for t in tables] == [(toxicity.FOLDS + 1) * (toxicity.PARTS + 1)] * 3
+
+
 def test_long_texts_are_learnt_whole(monkeypatch):
     np = toxicity.np
     r = random.Random(3)
